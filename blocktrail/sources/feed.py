@@ -8,6 +8,7 @@ from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, LongType, StringType
 
 from blocktrail.functions.hashing import LevelHash
 from blocktrail.operators.chunk import number_rows
@@ -178,8 +179,8 @@ class Feed:
         found = self.store.read(uris)
         names = [f.name for f in self.spec.fields] + ["_seq", "_row", "_log_part"] + (["p_time"] if self.spec.time_partition else [])
         if found is None:
-            schema = self.spec.schema.add("_seq", "bigint").add("_row", "bigint").add("_log_part", "int")
-            return self.spark.createDataFrame([], schema.add("p_time", "string") if self.spec.time_partition else schema)
+            schema = self.spec.schema.add("_seq", LongType()).add("_row", LongType()).add("_log_part", IntegerType())
+            return self.spark.createDataFrame([], schema.add("p_time", StringType()) if self.spec.time_partition else schema)
         return found.select(*names)
 
     def table(self) -> BlockTable:

@@ -13,6 +13,23 @@ from blocktrail.functions.keys import check_indexable
 ROLES = ("primary", "indexed", "plain")
 
 
+_NAMED = {"tinyint": T.ByteType, "smallint": T.ShortType, "int": T.IntegerType, "integer": T.IntegerType, "bigint": T.LongType, "long": T.LongType, "float": T.FloatType, "double": T.DoubleType, "boolean": T.BooleanType, "string": T.StringType, "binary": T.BinaryType, "date": T.DateType, "timestamp": T.TimestampType, "timestamp_ntz": T.TimestampNTZType, "variant": T.VariantType}
+
+
+def data_type(text: str) -> T.DataType:
+    """A type by its name; without a session, so that feeds can be declared anywhere."""
+    text = text.strip().lower()
+    if text in _NAMED:
+        return _NAMED[text]()
+    if m := re.fullmatch(r"decimal\((\d+)\s*,\s*(\d+)\)", text):
+        return T.DecimalType(int(m[1]), int(m[2]))
+    if m := re.fullmatch(r"array<(.+)>", text):
+        return T.ArrayType(data_type(m[1]))
+    if m := re.fullmatch(r"map<([^,]+),(.+)>", text):
+        return T.MapType(data_type(m[1]), data_type(m[2]))
+    return T.DataType.fromDDL(text)
+
+
 @dataclass(frozen=True)
 class Field:
     name: str
@@ -26,7 +43,7 @@ class Field:
 
     @property
     def data_type(self) -> T.DataType:
-        return T.DataType.fromDDL(self.type)
+        return data_type(self.type)
 
 
 @dataclass(frozen=True)
