@@ -129,9 +129,9 @@ def agent_resources(work: Callable[[], object]) -> dict[str, float]:
 
 def bytes_moved(plan: DataFrame) -> int:
     """Bytes that the exchanges of a plan write, read from the metrics of the plan that ran."""
-    plan.write.format("noop").mode("overwrite").save()
-    total, stack = 0, [plan._jdf.queryExecution().executedPlan()]
-    plan.count()
+    execution = plan._jdf.queryExecution()
+    execution.toRdd().count()
+    total, stack = 0, [execution.executedPlan()]
     while stack:
         node = stack.pop()
         metrics = node.metrics()

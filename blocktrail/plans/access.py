@@ -16,6 +16,8 @@ from blocktrail.plans.predicates import In, Predicate, answered, indexed_leaves,
 
 #: Expected share of blocks over which an index is refused.
 REFUSE_AT = 0.5
+#: Over which a column is not used even where there is no partition to read instead.
+NEVER_AT = 0.9
 
 
 @dataclass(frozen=True)
@@ -137,8 +139,9 @@ def choose_path(table: BlockTable, predicate: Predicate, partition: Predicate |
     narrowed = [x for x in found if x.name in useful]
     if not narrowed or answered(predicate, narrowed) is None:
         best = min(share.values())
-        if partition is None and best < 0.9 and answered(predicate, found) is not None:
-            return AccessPlan("index", tuple(sorted(share)), best, "wide, but fewer blocks than a scan")
+        wide = [x for x in found if share[x.name] < NEVER_AT]
+        if partition is None and wide and answered(predicate, wide) is not None:
+            return AccessPlan("index", tuple(sorted({x.name for x in wide})), best, "wide, but fewer blocks than a scan")
         return AccessPlan("partition" if partition else "scan", (), best, f"the index would select {best:.0%} of the blocks")
     return AccessPlan("index+partition" if partition else "index", useful, min(share[c] for c in useful), f"{', '.join(useful)} select {min(share[c] for c in useful):.1%} of the blocks")
 
