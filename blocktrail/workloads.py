@@ -98,10 +98,10 @@ def hourly_user_report(spark, sf):
     return rows.groupBy(T.ntz(F.date_trunc("hour", "ts")).alias("hour")).agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"))
 
 
-@query("SELECT date_trunc('day', ts)::TIMESTAMP AS day, event_type, count(*) AS n, round(sum(value), 4) AS total, round(avg(value), 4) AS mean FROM events GROUP BY 1, 2")
+@query("SELECT date_trunc('day', ts)::TIMESTAMP AS day, event_type, count(*) AS n, round(sum(value), 4) AS total, round(avg(value), 10) AS mean FROM events GROUP BY 1, 2")
 def daily_service_report(spark, sf):
     day = T.ntz(F.date_trunc("day", "ts")).alias("day")
-    return T.read(spark, sf, "events").groupBy(day, "event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"), F.round(F.avg("value"), 4).alias("mean"))
+    return T.read(spark, sf, "events").groupBy(day, "event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"), F.round(F.avg("value"), 10).alias("mean"))
 
 
 @query("""WITH h AS (SELECT date_trunc('hour', ts) AS hour, count(*) FILTER (event_type = 'error') AS errors FROM events GROUP BY 1),
@@ -116,9 +116,9 @@ def smart_alert_links(spark, sf):
     return hours.join(F.broadcast(limit), F.col("errors") > F.col("limit")).select("hour", "errors", link.alias("link"))
 
 
-@query("""SELECT user_id, count(*) AS n, round(avg(value), 4) AS mean, round(quantile_cont(value, 0.5), 4) AS p50, round(quantile_cont(value, 0.95), 4) AS p95 FROM events GROUP BY 1""")
+@query("""SELECT user_id, count(*) AS n, round(avg(value), 10) AS mean, round(quantile_cont(value, 0.5), 4) AS p50, round(quantile_cont(value, 0.95), 4) AS p95 FROM events GROUP BY 1""")
 def user_latency_profile(spark, sf):
-    return T.read(spark, sf, "events").groupBy("user_id").agg(F.count("*").alias("n"), F.round(F.avg("value"), 4).alias("mean"), F.round(F.percentile("value", 0.5), 4).alias("p50"), F.round(F.percentile("value", 0.95), 4).alias("p95"))
+    return T.read(spark, sf, "events").groupBy("user_id").agg(F.count("*").alias("n"), F.round(F.avg("value"), 10).alias("mean"), F.round(F.percentile("value", 0.5), 4).alias("p50"), F.round(F.percentile("value", 0.95), 4).alias("p95"))
 
 
 _WORST = "(SELECT date_trunc('hour', ts) AS hour FROM events WHERE event_type = 'error' GROUP BY 1 ORDER BY count(*) DESC, 1 LIMIT 1)"
@@ -271,8 +271,8 @@ def fused_leaf_keys(spark, sf):
 @query(f"""WITH e AS (SELECT DISTINCT event_id // 400 AS leaf, user_id, {_MD5.format('user_id')} % 64 AS h1 FROM events),
 c AS (SELECT (max(event_id) // 100 + 1 + 3) // 4 AS leaves, (max(event_id) // 100 + 1) // 4 AS sealed FROM events)
 SELECT 0 AS level, any_value(leaves) AS nodes, count(*) AS entries, count(DISTINCT user_id) AS keys FROM e, c
-UNION ALL SELECT 1, any_value(sealed) // 4, count(DISTINCT (leaf // 4, h1)), count(DISTINCT h1) FROM e, c WHERE leaf < sealed // 4 * 4
-UNION ALL SELECT 2, any_value(sealed) // 16, count(DISTINCT (leaf // 16, h1 % 16)), count(DISTINCT h1 % 16) FROM e, c WHERE leaf < sealed // 16 * 16""")
+UNION ALL SELECT 1, coalesce(any_value(sealed) // 4, 0), count(DISTINCT (leaf // 4, h1)), count(DISTINCT h1) FROM e, c WHERE leaf < sealed // 4 * 4
+UNION ALL SELECT 2, coalesce(any_value(sealed) // 16, 0), count(DISTINCT (leaf // 16, h1 % 16)), count(DISTINCT h1 % 16) FROM e, c WHERE leaf < sealed // 16 * 16""")
 def stacked_keys_per_level(spark, sf):
     """Entries and distinct keys per level: hashing shrinks the key space on the way up."""
     index = T.md5_events_index(spark, sf)
