@@ -61,7 +61,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, rows: int = LABELLED_ROWS,
     """
     remainder = F.crc32(F.col("id").cast("string").cast("binary")) % 4
     x, y = labelled_features(docs, labels, rows, usable=remainder != 2)
-    idf, axes = fit_space(x if x.shape[1] == SIZE else np.zeros((0, SIZE), dtype=np.float32))
+    idf, axes = fit_space(x)
     near = _units((x * idf) @ axes).astype(np.float32) if len(y) else np.zeros((0, axes.shape[1]), dtype=np.float32)
     shared = docs.sparkSession.sparkContext.broadcast((idf, axes, near, y))
 

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from blocktrail.llm.common import arrow_map, utf8
-from blocktrail.llm.textfeatures import features
+from blocktrail.llm.textfeatures import SIZE, features
 
 
 def labelled_features(docs: DataFrame, labels: DataFrame, rows: int, label: str = "quality", usable: Column | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -27,5 +27,5 @@ def labelled_features(docs: DataFrame, labels: DataFrame, rows: int, label: str
         return {"id": batch.column(0), "y": batch.column(1), "x": [features(t).tobytes() for t in batch.column(2).to_pylist()]}
 
     found = sorted(arrow_map(texts.select("id", "y", "t"), vectors, "id bigint, y int, x binary").collect())
-    x = np.stack([np.frombuffer(r.x, dtype=np.float32) for r in found]) if found else np.zeros((0, 1), dtype=np.float32)
+    x = np.stack([np.frombuffer(r.x, dtype=np.float32) for r in found]) if found else np.zeros((0, SIZE), dtype=np.float32)
     return x, np.array([r.y for r in found], dtype=np.float32)
