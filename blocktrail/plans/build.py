@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from collections.abc import Mapping
-from dataclasses import dataclass, field, replace
+import uuid
+from collections.abc import Iterable, Mapping
+from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from blocktrail.functions.hashing import LevelHash
-from blocktrail.operators.node import ENTRIES, NODES, fuse, leaf_pairs, make_leaves, shard, shard_nodes, stack
+from blocktrail.operators.node import NODES, fuse_entries, fuse_nodes, leaf_pairs, make_leaves, shard, shard_nodes, stack_entries, stack_nodes
 from blocktrail.plans.policy import FanPolicy
-from blocktrail.scratch import materialise
+from blocktrail.scratch import Files, materialise, scratch_path
 
 
 @dataclass(frozen=True)
@@ -43,92 +45,137 @@ def compact_hash_ladder(fan: int = 4, modulus: int = 1 << 16, family: str = "xxh
 
 @dataclass(frozen=True)
 class Index:
-    """A forest: entries and manifest, and the ladder that made it. head is the block count that it was built from."""
+    """A forest on disk: immutable segments of entries, one more for the leaves that are still open, and the manifest.
 
-    entries: DataFrame
-    nodes: DataFrame
+    Growing adds segments and replaces the open one and the manifest (one row per node); what is covered is never
+    rewritten. Entries lie by column and level, so a probe reads one folder of each segment.
+    """
+
+    spark: SparkSession
+    root: str
     ladder: LadderSpec
+    segments: tuple[str, ...] = ()
+    open_segment: str | None = None
+    nodes_path: str | None = None
 
     @property
     def levels(self) -> int:
         return self.ladder.levels
 
-    def orphans(self) -> DataFrame:
-        return self.nodes.where(F.size("parents") == 0)
+    def read(self, paths: Iterable[str]) -> DataFrame:
+        paths = [p for p in dict.fromkeys(paths) if p]
+        schema = "zone int, node_id string, key string, ptrs array<bigint>, children array<string>, seg string, open int, column string, level int"
+        found = self.spark.read.option("basePath", self.root).schema(schema).parquet(*paths) if paths else self.spark.createDataFrame([], schema)
+        return found.select("zone", "column", "level", "node_id", "key", "ptrs", "children")
 
-    def keep(self, tag: str) -> Index:
-        """Write both tables and read them back. Entries lie by column and level, so a probe reads one folder, and are
-        sorted by key within files, so that a pushed key skips row groups."""
-        entries = self.entries.repartition("column", "level", F.col("node_id")).sortWithinPartitions("column", "level", "key")
-        return replace(self, entries=materialise(entries, f"{tag}-entries", ("column", "level")).select("zone", "column", "level", "node_id", "key", "ptrs", "children"), nodes=materialise(self.nodes, f"{tag}-nodes"))
+    @cached_property
+    def entries(self) -> DataFrame:
+        return self.read([*self.segments, self.open_segment or ""])
 
+    @cached_property
+    def nodes(self) -> DataFrame:
+        return self.spark.read.schema(NODES).parquet(self.nodes_path) if self.nodes_path else self.spark.createDataFrame([], NODES)
 
-def empty_index(spark: SparkSession, ladder: LadderSpec) -> Index:
-    return Index(spark.createDataFrame([], ENTRIES), spark.createDataFrame([], NODES), ladder)
+    def orphans(self) -> DataFrame:
+        return self.nodes.where(F.size("parents") == 0)
 
+    def path(self, tag: str) -> str:
+        return f"{self.root}/{tag}-{uuid.uuid4().hex[:10]}"
 
-def leaves_of(blocks: DataFrame, keys: Mapping[str, Column], ladder: LadderSpec, seq: str = "_seq", zone: Column | None = None) -> Index:
-    pairs = leaf_pairs(blocks, keys, seq, zone)
-    listed = blocks.select((F.lit(0) if zone is None else zone).cast("int").alias("zone"), F.col(seq).cast("bigint").alias("seq")).distinct()
-    entries, nodes = make_leaves(pairs, listed, list(keys))
-    return Index(entries, nodes, ladder)
+    def describe(self) -> dict:
+        """What a generation file needs to name this forest."""
+        return {"segments": list(self.segments), "open": self.open_segment, "nodes": self.nodes_path, "levels": self.levels, "mode": self.ladder.mode, "hashing": {"moduli": self.ladder.hashing.moduli, "family": self.ladder.hashing.family}}
 
 
-def _swap(table: DataFrame, gone: DataFrame, fresh: DataFrame) -> DataFrame:
-    return table.join(gone.select("node_id"), "node_id", "left_anti").select(*fresh.columns).unionByName(fresh)
+def _store(df: DataFrame, path: str) -> str:
+    """A segment: folders by open, column and level, the same for all, so that one scan reads any set of them; sorted by
+    key inside files, so that a pushed key skips row groups. Returns the folder of what is not open."""
+    df = df if "open" in df.columns else df.withColumn("open", F.lit(0))
+    by = ("open", "column", "level")
+    df.sortWithinPartitions(*by, "key").write.partitionBy(*by).parquet(path)
+    return f"{path}/open=0"
 
 
-def fuse_level(index: Index, policy, level: int = 0) -> Index:
-    """Fuse the unsealed orphans of a level by a policy; groups that the policy seals are final."""
-    open_nodes = index.orphans().where((F.col("level") == level) & ~F.col("sealed"))
-    plan = policy.plan(open_nodes, level, index.entries) if hasattr(policy, "similar") else policy.plan(open_nodes, level)
-    plan = materialise(plan, "plan")
-    entries, nodes = fuse(index.entries.where(F.col("level") == level), index.nodes, plan)
-    return replace(index, entries=_swap(index.entries, plan, entries), nodes=materialise(_swap(index.nodes, plan, nodes), "nodes"))
+def leaves_of(blocks: DataFrame, keys: Mapping[str, Column], seq: str = "_seq", zone: Column | None = None) -> tuple[DataFrame, DataFrame]:
+    pairs = leaf_pairs(blocks, keys, seq, zone)
+    listed = blocks.select((F.lit(0) if zone is None else zone).cast("int").alias("zone"), F.col(seq).cast("bigint").alias("seq")).distinct()
+    return pairs, listed
 
 
-def stack_level(index: Index, policy, level: int) -> tuple[Index, bool]:
-    """Put parents over full groups of sealed orphans one level below; nothing that has a parent is read."""
-    ready = index.orphans().where((F.col("level") == level - 1) & F.col("sealed"))
-    plan = policy.plan(ready, level)
-    plan = materialise(plan if index.ladder.allow_underfull else plan.where("sealed"), "plan")
-    if plan.isEmpty():
-        return index, False
-    entries, parents = stack(index.entries.where(F.col("level") == level - 1), index.nodes, plan.withColumn("sealed", F.lit(True)), level, index.ladder.hashing, index.ladder.mode)
-    adopted = index.nodes.join(plan.select("node_id", "new_id"), "node_id", "left").withColumn("parents", F.when(F.col("new_id").isNotNull(), F.array("new_id")).otherwise(F.col("parents"))).drop("new_id").select(*parents.columns)
-    return replace(index, entries=index.entries.unionByName(entries), nodes=materialise(adopted.unionByName(parents), "nodes")), True
+def _plan(policy, nodes: DataFrame, level: int, entries: DataFrame) -> DataFrame:
+    return policy.plan(nodes, level, entries) if hasattr(policy, "similar") else policy.plan(nodes, level)
 
 
-def grow(index: Index) -> Index:
-    """Fuse open leaves, then stack from the existing orphans upward, until no level makes a node."""
-    ladder = index.ladder
+def grow(index: Index, pairs: DataFrame, listed: DataFrame, columns: list[str]) -> Index:
+    """Take leaves in: they fuse with the open leaf orphans, then parents grow from the orphans of each level until no
+    level makes a node. One write per step; a level is written before the next one starts."""
+    ladder, spark = index.ladder, index.spark
+    # bare pairs first: the leaf entries and the manifest both come from them
+    pairs = materialise(pairs, "pairs", path=index.path("pairs"))
+    fresh, fresh_nodes = make_leaves(pairs, listed, columns)
     if ladder.shard_parts > 1:
-        leaves = index.entries.where("level = 0")
-        cut = shard(leaves, ladder.shard_parts)
-        index = replace(index, entries=index.entries.where("level > 0").unionByName(cut), nodes=index.nodes.where("level > 0").unionByName(shard_nodes(index.nodes.where("level = 0"), cut)))
-    for step, policy in enumerate(ladder.merges):
-        if step:  # the next compaction starts from what the last one sealed
-            index = replace(index, nodes=index.nodes.withColumn("sealed", F.col("sealed") & ((F.col("level") > 0) | (F.size("parents") > 0))))
-        index = fuse_level(index, policy)
-    if not ladder.merges:
-        index = replace(index, nodes=index.nodes.withColumn("sealed", F.lit(True)))
+        fresh = shard(fresh, ladder.shard_parts)
+        fresh_nodes = shard_nodes(fresh_nodes, fresh)
+    still_open = (F.col("level") == 0) & ~F.col("sealed") & (F.size("parents") == 0)
+    work = fresh.unionByName(index.read([index.open_segment])) if index.open_segment else fresh
+    nodes = materialise(fresh_nodes.unionByName(index.nodes.where(still_open)), "nodes", path=index.path("nodes"))
+    closed = index.nodes.where(~still_open)
+    merges = ladder.merges or (None,)
+    for step, policy in enumerate(merges):
+        last = step + 1 == len(merges)
+        if policy is None:
+            plan = nodes.select("node_id", F.col("node_id").alias("new_id"), F.lit(True).alias("sealed"))
+            merged = work
+        else:
+            plan = _plan(policy, nodes, 0, work).persist()  # one row per node
+            merged = fuse_entries(work, plan)
+        path = index.path("seg=leaves")
+        openness = plan.select(F.col("new_id").alias("node_id"), (~F.col("sealed")).cast("int").alias("open")).distinct()
+        _store(merged.join(openness, "node_id") if last else merged, path)
+        written = Files(spark, path).names("")
+        work = index.read([f"{path}/{n}" for n in written if n.startswith("open=")])
+        sealed_path, open_path = (f"{path}/open={x}" if f"open={x}" in written else None for x in (0, 1))
+        nodes = materialise(fuse_nodes(nodes, plan, work, sealed_path), "nodes", path=index.path("nodes"))
+        if not last:
+            nodes = nodes.withColumn("sealed", F.lit(False))
+    segments = (*index.segments, *([sealed_path] if sealed_path else []))
+    nodes = closed.unionByName(nodes)
     for level, policy in enumerate(ladder.adds, 1):
-        index, _ = stack_level(index, policy, level)
-    return index
-
-
-def build_index(blocks: DataFrame, keys: Mapping[str, Column], ladder: LadderSpec | None = None, seq: str = "_seq", zone: Column | None = None, tag: str = "index") -> Index:
-    """Bulk construction over blocks(seq, ...): every level is written before the next one starts."""
-    ladder = ladder or LadderSpec()
-    return grow(leaves_of(blocks, keys, ladder, seq, zone).keep(f"{tag}-leaves")).keep(tag)
-
-
-def compact(index: Index, blocks: DataFrame, keys: Mapping[str, Column], seq: str = "_seq", zone: Column | None = None, tag: str = "index") -> Index:
-    """Take in new blocks: their leaves join the open leaf orphans, then parents grow from the orphans of each level.
-    Covered nodes are neither read nor rewritten, only carried over."""
-    fresh = leaves_of(blocks, keys, index.ladder, seq, zone).keep(f"{tag}-fresh")
-    joined = replace(index, entries=index.entries.unionByName(fresh.entries), nodes=index.nodes.unionByName(fresh.nodes))
-    return grow(joined).keep(tag)
+        ready = nodes.where((F.col("level") == level - 1) & F.col("sealed") & (F.size("parents") == 0))
+        plan = _plan(policy, ready, level, index.read([]))
+        plan = (plan if ladder.allow_underfull else plan.where("sealed")).withColumn("sealed", F.lit(True)).persist()
+        # only segments that hold a child are read; there are few segments, never one per node
+        children = [r.segment for r in ready.join(plan, "node_id", "left_semi").select("segment").distinct().collect()]
+        if not children:
+            break
+        path = _store(stack_entries(index.read(children).where(F.col("level") == level - 1), plan, level, ladder.hashing, ladder.mode), index.path(f"seg=level{level}"))
+        parents = stack_nodes(nodes.where(F.col("level") == level - 1), plan, level, index.read([path]), path)
+        adopted = nodes.join(plan.select("node_id", "new_id"), "node_id", "left").withColumn("parents", F.when(F.col("new_id").isNotNull(), F.array("new_id")).otherwise(F.col("parents")))
+        nodes = materialise(adopted.select(*parents.columns).unionByName(parents), "nodes", path=index.path("nodes"))
+        segments = (*segments, path)
+    nodes_path = index.path("manifest")
+    nodes.coalesce(8).write.parquet(nodes_path)
+    return Index(spark, index.root, ladder, segments, open_path, nodes_path)
+
+
+def build_index(blocks: DataFrame, keys: Mapping[str, Column], ladder: LadderSpec | None = None, seq: str = "_seq", zone: Column | None = None, tag: str = "index", root: str | None = None) -> Index:
+    """Bulk construction over blocks(seq, ...)."""
+    spark = blocks.sparkSession
+    start = Index(spark, root or scratch_path(spark, tag), ladder or LadderSpec())
+    return grow(start, *leaves_of(blocks, keys, seq, zone), list(keys))
+
+
+def compact(index: Index, blocks: DataFrame, keys: Mapping[str, Column], seq: str = "_seq", zone: Column | None = None) -> Index:
+    """Take in new blocks; covered nodes are neither read nor rewritten."""
+    return grow(index, *leaves_of(blocks, keys, seq, zone), list(keys))
+
+
+def consolidate(index: Index) -> Index:
+    """Many small segments become one, with the same nodes; for stores that took in many small batches."""
+    path = _store(index.read(index.segments), index.path("seg=whole"))
+    nodes_path = index.path("manifest")
+    index.nodes.withColumn("segment", F.when(F.col("segment").isNotNull(), F.lit(path))).write.parquet(nodes_path)
+    return Index(index.spark, index.root, index.ladder, (path,), index.open_segment, nodes_path)
 
 
 def level_marks(index: Index, logged: DataFrame) -> DataFrame:

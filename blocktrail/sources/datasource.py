@@ -52,7 +52,8 @@ class BlockReader(DataSourceReader):
     def _walk(self, column: str, keys: list[str]) -> set[int]:
         """Frontier walk for one column: orphans of every level by hashed key, hits down to the leaves."""
         told = json.loads(self.options["index"])
-        entries, nodes = _dataset(told["entries"]), _dataset(told["nodes"]).to_table(filter=ds.field("column") == column, columns=["node_id", "level", "parents", "children"])
+        parts = [d for p in told["entries"] if (d := _dataset(p)).schema.names]
+        entries, nodes = ds.dataset(parts), _dataset(told["nodes"]).to_table(filter=ds.field("column") == column, columns=["node_id", "level", "parents", "children"])
         orphans: dict[int, set[str]] = {}
         children = {}
         for n, level, parents, down in zip(*(nodes.column(c).to_pylist() for c in ("node_id", "level", "parents", "children"))):
@@ -169,8 +170,8 @@ def feed_options(spark: SparkSession, feed, consistency: str = "committed") -> d
     files = {r.file: [r.low, r.high] for r in feed.located().groupBy("file").agg(F.min("_seq").alias("low"), F.max("_seq").alias("high")).collect()}
     gen = feed._generation()
     index = None
-    if gen and gen.get("path"):
-        index = {"entries": f"{feed.root}/{gen['path']}/entries", "nodes": f"{feed.root}/{gen['path']}/nodes", "levels": gen["levels"], "mode": gen["mode"], "moduli": gen["hashing"]["moduli"], "family": gen["hashing"]["family"]}
+    if gen and gen.get("nodes"):
+        index = {"entries": [*gen["segments"], *([gen["open"]] if gen["open"] else [])], "nodes": gen["nodes"], "levels": gen["levels"], "mode": gen["mode"], "moduli": gen["hashing"]["moduli"], "family": gen["hashing"]["family"]}
     tail = [r.seq for r in table.tail().collect()] if consistency == "committed" else []  # unindexed blocks, bounded by compaction
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in feed.spec.schema.fields)
     out = {"schema": fields + ", `_seq` bigint", "files": json.dumps(files), "tail": json.dumps(tail), "indexed": json.dumps([f.name for f in feed.spec.indexed])}

@@ -10,17 +10,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType, LongType, StringType
 
-from blocktrail.functions.hashing import LevelHash
 from blocktrail.operators.chunk import number_rows
 from blocktrail.plans.access import BlockTable, make_table
-from blocktrail.plans.build import Index, LadderSpec, build_index, check_marks, check_reachability, compact, grow_ladder, level_marks
+from blocktrail.plans.build import Index, LadderSpec, build_index, check_marks, check_reachability, compact, consolidate, grow_ladder, level_marks
 from blocktrail.plans.predicates import Predicate
 from blocktrail.scratch import Files
-from blocktrail.sources.plog import ENTRY, CommitConflict, ProgressLog, past
+from blocktrail.sources.plog import CommitConflict, ProgressLog, past
 from blocktrail.sources.store import BlockStore, dedup
 from blocktrail.spec import FeedSpec
 
 
+#: Index segments over which hydration folds them into one.
+MOST_SEGMENTS = 256
+
+
 class InjectedFailure(RuntimeError):
     """Raised where a test asks for a failure."""
 
@@ -117,11 +120,9 @@ class Feed:
 
     def index(self) -> Index | None:
         gen = self._generation()
-        if not gen or not gen.get("path"):
+        if not gen or not gen.get("nodes"):
             return None
-        read = self.spark.read
-        entries = read.parquet(f"{self.root}/{gen['path']}/entries").select("zone", "column", "level", "node_id", "key", "ptrs", "children")
-        return Index(entries, read.parquet(f"{self.root}/{gen['path']}/nodes"), self.ladder)
+        return Index(self.spark, f"{self.root}/index", self.ladder, tuple(gen["segments"]), gen["open"], gen["nodes"])
 
     def offsets(self) -> dict[int, int]:
         gen = self._generation()
@@ -131,15 +132,15 @@ class Feed:
         gen = self._generation()
         return list(gen.get("gone", [])) if gen else []
 
+    def _next_generation(self) -> int:
+        names = self.files.names("index/_gen")
+        return int(names[-1].split(".")[0]) + 1 if names else 0
+
     def _publish(self, index: Index | None, offsets: dict[int, int], gone: list[int], number: int) -> None:
-        """Write a generation beside the others, then name it with one file created if absent: readers see the old or the
-        new one, and of two publishers one fails."""
-        path = f"index/gen-{number:06d}-{uuid.uuid4().hex[:6]}"
-        if index is not None:
-            laid = index.entries.repartition("column", "level", "node_id").sortWithinPartitions("column", "level", "key")
-            laid.write.partitionBy("column", "level").parquet(f"{self.root}/{path}/entries")
-            index.nodes.write.parquet(f"{self.root}/{path}/nodes")
-        if not self.files.create_json(f"index/_gen/{number:06d}.json", {"path": path if index is not None else None, "offsets": {str(p): s for p, s in offsets.items()}, "gone": gone, "hashing": {"moduli": self.ladder.hashing.moduli, "family": self.ladder.hashing.family}, "levels": self.ladder.levels, "mode": self.ladder.mode}):
+        """Name a generation with one file created if absent: readers see the old or the new one, and of two publishers
+        one fails. Segments are shared between generations; only new ones were written."""
+        told = index.describe() if index is not None else {"segments": [], "open": None, "nodes": None}
+        if not self.files.create_json(f"index/_gen/{number:06d}.json", told | {"offsets": {str(p): s for p, s in offsets.items()}, "gone": gone}):
             raise CommitConflict(f"generation {number} exists")
 
     def hydrate(self, upto: dict[int, int] | None = None) -> int:
@@ -147,8 +148,7 @@ class Feed:
 
         Only new blocks' data is read. Their leaves join open leaf orphans; everything covered stays as it is.
         """
-        gen = self._generation()
-        number = int(sorted(self.files.names("index/_gen"))[-1].split(".")[0]) + 1 if gen else 0
+        number = self._next_generation()
         offsets, goal = self.offsets(), self.log.heads()
         if upto is not None:
             goal = {p: min(h, upto.get(p, h)) for p, h in goal.items()}
@@ -161,7 +161,9 @@ class Feed:
         old = self.index()
         keys = table.key_columns()
         zone = self._zone_column()
-        fresh = compact(old, rows, keys, zone=zone, tag=self.spec.name) if old is not None else build_index(rows, keys, self.ladder, zone=zone, tag=self.spec.name)
+        fresh = compact(old, rows, keys, zone=zone) if old is not None else build_index(rows, keys, self.ladder, zone=zone, root=f"{self.root}/index")
+        if len(fresh.segments) > MOST_SEGMENTS:
+            fresh = consolidate(fresh)
         self._publish(fresh, goal, self.tombstones(), number)
         return len(listed)
 
@@ -258,9 +260,7 @@ class Feed:
         staged = rows.drop("_log_part", "p_time")
         if not staged.isEmpty():
             self.ingest(staged, order=order, part=part)
-        gen = self._generation()
-        number = int(sorted(self.files.names("index/_gen"))[-1].split(".")[0]) + 1 if gen else 0
-        self._publish(self.index(), self.offsets(), sorted({*self.tombstones(), *old}), number)
+        self._publish(self.index(), self.offsets(), sorted({*self.tombstones(), *old}), self._next_generation())
         self.hydrate()
 
     def expire(self, older_than: str) -> int:
@@ -269,9 +269,7 @@ class Feed:
             raise ValueError("retention needs a time partition")
         rows = self.table().blocks.groupBy("_seq").agg(F.max("p_time").alias("last")).where(F.col("last") < older_than).collect()  # one per expired block
         if rows:
-            gen = self._generation()
-            number = int(sorted(self.files.names("index/_gen"))[-1].split(".")[0]) + 1 if gen else 0
-            self._publish(self.index(), self.offsets(), sorted({*self.tombstones(), *(r["_seq"] for r in rows)}), number)
+            self._publish(self.index(), self.offsets(), sorted({*self.tombstones(), *(r["_seq"] for r in rows)}), self._next_generation())
         return len(rows)
 
     def vacuum(self, keep_generations: int = 2) -> dict[str, int]:
@@ -280,11 +278,17 @@ class Feed:
         orphans = [u for u in self.store.attempts() if u not in named]
         for u in orphans:
             self.store.drop(u)
-        kept = {self.files.read_json(f"index/_gen/{n}").get("path", "") for n in self.files.names("index/_gen")[-keep_generations:]}
-        old = [n for n in self.files.names("index") if n.startswith("gen-") and f"index/{n}" not in kept]
+        names = self.files.names("index/_gen")
+        kept = set()
+        for n in names[-keep_generations:]:
+            gen = self.files.read_json(f"index/_gen/{n}")
+            kept |= {p.removeprefix(f"{self.root}/index/").split("/")[0] for p in (*gen["segments"], gen["open"] or "", gen["nodes"] or "")}
+        old = [n for n in self.files.names("index") if n != "_gen" and n not in kept]
         for n in old:
             self.files.delete(f"index/{n}")
-        return {"data": len(orphans), "generations": len(old)}
+        for n in names[:-keep_generations]:
+            self.files.delete(f"index/_gen/{n}")
+        return {"data": len(orphans), "generations": len(names[:-keep_generations]), "segments": len(old)}
 
     def wait_indexed(self, seconds: float = 30.0) -> bool:
         end = time.time() + seconds
@@ -294,10 +298,3 @@ class Feed:
             time.sleep(0.1)
         return False
 
-
-def hashing_of(gen: dict) -> LevelHash:
-    h = gen["hashing"]
-    return LevelHash(tuple(h["moduli"]) if h["moduli"] else None, h["family"])
-
-
-LOG_ENTRY = ENTRY

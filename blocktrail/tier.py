@@ -55,5 +55,9 @@ def cache_upper_levels(index, least: int = 2):
     """The small top levels in memory, for all lookups; the rest stays on disk."""
     from dataclasses import replace
 
+    out = replace(index)
     top = index.entries.where(F.col("level") >= least).persist(StorageLevel.MEMORY_AND_DISK)
-    return replace(index, entries=top.unionByName(index.entries.where(F.col("level") < least)), nodes=index.nodes.persist(StorageLevel.MEMORY_AND_DISK))
+    # cached_property keeps what is set here
+    out.__dict__["entries"] = top.unionByName(index.entries.where(F.col("level") < least))
+    out.__dict__["nodes"] = index.nodes.persist(StorageLevel.MEMORY_AND_DISK)
+    return out

@@ -456,7 +456,7 @@ def incremental_equals_rebuild(spark, sf):
         n = (rows.agg(F.max("_seq")).first()[0] or 0) + 1
         index = build_index(rows.where(F.col("_seq") < n // 5), keys, grow_ladder(4, 2, (64, 16)), tag="grown")
         for i in range(1, 5):
-            index = compact(index, rows.where((F.col("_seq") >= n * i // 5) & (F.col("_seq") < n * (i + 1) // 5)), keys, tag="grown")
+            index = compact(index, rows.where((F.col("_seq") >= n * i // 5) & (F.col("_seq") < n * (i + 1) // 5)), keys)
         return index
 
     index = T.once(spark, sf, "grown events", grown)
