@@ -53,7 +53,7 @@ class BlockReader(DataSourceReader):
         """Frontier walk for one column: orphans of every level by hashed key, hits down to the leaves."""
         told = json.loads(self.options["index"])
         parts = [d for p in told["entries"] if (d := _dataset(p)).schema.names]
-        entries, nodes = ds.dataset(parts), _dataset(told["nodes"]).to_table(filter=ds.field("column") == column, columns=["node_id", "level", "parents", "children"])
+        nodes = _dataset(told["nodes"]).to_table(filter=ds.field("column") == column, columns=["node_id", "level", "parents", "children"])
         orphans: dict[int, set[str]] = {}
         children = {}
         for n, level, parents, down in zip(*(nodes.column(c).to_pylist() for c in ("node_id", "level", "parents", "children"))):
@@ -66,9 +66,10 @@ class BlockReader(DataSourceReader):
             by_hash: dict[str, set[str]] = {}
             for k in keys:
                 by_hash.setdefault(hash_text(k, level, told["moduli"], told["family"]), set()).add(k)
-            rows = entries.to_table(filter=(ds.field("column") == column) & (ds.field("level") == level) & ds.field("key").isin(list(by_hash)), columns=["node_id", "key", "ptrs", "children"])
+            wanted = (ds.field("column") == column) & (ds.field("level") == level) & ds.field("key").isin(list(by_hash))
+            held = [part.to_table(filter=wanted, columns=["node_id", "key", "ptrs", "children"]) for part in parts if "level" in part.schema.names]
             below: dict[str, set[str]] = {}
-            for node, key, ptrs, down in zip(*(rows.column(c).to_pylist() for c in ("node_id", "key", "ptrs", "children"))):
+            for node, key, ptrs, down in (r for t in held for r in zip(*(t.column(c).to_pylist() for c in ("node_id", "key", "ptrs", "children")))):
                 asked = by_hash[key] if node in orphans.get(level, ()) else by_hash[key] & hits.get(node, set())
                 if not asked:
                     continue
