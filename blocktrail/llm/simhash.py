@@ -74,7 +74,8 @@ def links(prints: DataFrame, radius: int = 2) -> DataFrame:
     pairs within the radius."""
     masks = F.array(*[F.lit(m).cast("bigint") for m in ball(radius)])
     # each row becomes many: they are dealt out first, to a number of tasks that is not folded down to the small input
-    prints = prints.repartition(int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions")), "fp")
+    # (by a hash, as Spark drops a second exchange by fp itself)
+    prints = prints.repartition(int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions")), F.xxhash64("fp"))
     probes = prints.select("fp", F.explode(masks).alias("mask")).select("fp", F.col("fp").bitwiseXOR(F.col("mask")).alias("entry"))
     met = probes.groupBy("entry").agg(F.collect_list("fp").alias("fps")).where(F.size("fps") > 1)
     star = met.select(F.array_min("fps").alias("v"), F.explode("fps").alias("u")).where("u <> v")
