@@ -9,7 +9,8 @@ from blocktrail.functions.bloom import may_hold, node_blooms
 from blocktrail.functions.hashing import LevelHash
 from blocktrail.operators.node import fuse, make_leaves, shard, stack
 from blocktrail.operators.scan import frontier_scan, nodes_accessed
-from blocktrail.plans.build import LadderSpec, build_index, check_marks, check_reachability, compact, compact_hash_ladder, grow_ladder, level_marks
+from blocktrail.plans.build import LadderSpec, build_index, check_marks, check_reachability, compact, compact_hash_ladder, consolidate, grow_ladder, level_marks
+from blocktrail.plans.dag import fuse_with_parents
 from blocktrail.plans.policy import FanPolicy, SimilarityPolicy, SizePolicy
 
 TINY = {1: "ab", 2: "ac", 3: "bd", 4: "ce", 5: "af", 6: "d", 7: "ag", 8: "fh"}
@@ -152,6 +153,35 @@ def test_steps_equal_rebuild_and_empty(spark):
     assert frontier_scan(nothing, probes(spark, "a")).count() == 0
 
 
+@pytest.mark.parametrize("mode", ["key", "set"])
+@pytest.mark.parametrize("level", [0, 1])
+def test_nodes_with_parents_fuse(spark, mode, level):
+    """As a graph: neighbours under different parents become one node with both parents, and nothing gets lost."""
+    index = tiny(spark, mode)
+    ids = [r.node_id for r in index.nodes.where(F.col("level") == level).orderBy("seq_lo").collect()]
+
+    class Middle:
+        def plan(self, nodes, level):
+            groups = {ids[1]: "m", ids[2]: "m"} if level == 0 else {ids[0]: "m", ids[1]: "m"}
+            rows = [(i, f"k/z0/L{level}/{groups.get(i, i)}", True) for i in ids]
+            return spark.createDataFrame(rows, "node_id string, new_id string, sealed boolean")
+
+    graph = fuse_with_parents(index, Middle(), level)
+    assert found(frontier_scan(graph, probes(spark, "abcdefgh"))) == INDEXED
+    assert check_reachability(graph).count() == 0
+    assert graph.nodes.where(F.col("level") == level).count() == len(ids) - 1
+    if level == 0:
+        assert graph.nodes.where(F.size("parents") == 2).count() == 1
+    assert found(frontier_scan(graph, probes(spark, "ab"), stop_level=1)) == {k: INDEXED[k] for k in "ab"}
+
+
+def test_segments_fold_into_one(spark):
+    index = compact(tiny(spark), blocks(spark, 8).where("_seq = 8"), {"k": F.col("k")})
+    one = consolidate(index)
+    assert len(one.segments) == 1 < len(index.segments)
+    assert found(frontier_scan(one, probes(spark, "abcdefgh"))) == found(frontier_scan(index, probes(spark, "abcdefgh")))
+
+
 def test_hash_rules():
     with pytest.raises(ValueError):
         LevelHash((8, 8))
