@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -111,13 +113,34 @@ def combine_any(candidates: DataFrame) -> DataFrame:
     return candidates.select("seq").distinct()
 
 
-def fetch_blocks(blocks: DataFrame, seqs: DataFrame, predicate, seq: str = "_seq") -> DataFrame:
+def _runs(seqs: list[int], most: int = 64) -> list[tuple[int, int]]:
+    """Sorted numbers as ranges; at most so many, the smallest gaps closed first."""
+    runs = []
+    for s in sorted(seqs):
+        if runs and s == runs[-1][1] + 1:
+            runs[-1][1] = s
+        else:
+            runs.append([s, s])
+    if len(runs) > most:
+        widest = sorted(sorted(range(1, len(runs)), key=lambda i: runs[i - 1][1] - runs[i][0])[: most - 1])
+        starts = [0, *widest]
+        runs = [[runs[a][0], runs[b - 1][1]] for a, b in zip(starts, [*starts[1:], len(runs)])]
+    return [(a, b) for a, b in runs]
+
+
+def fetch_blocks(blocks: DataFrame, seqs: DataFrame, predicate, seq: str = "_seq", arrival: tuple[str, int] | None = None) -> DataFrame:
     """Rows of the candidate blocks that satisfy the predicate, which always goes to the scan.
 
     Up to PUSHED_KEYS block numbers are handed to the scan as literals, where a stored block column skips files and row
-    groups by them; more come in by a semi join, broadcast by Spark only if small.
+    groups by them; where the number is derived from a dense arrival column (column, rows a block), ranges of that column
+    do so. More block numbers come in by a semi join, broadcast by Spark only if small.
     """
-    few = seqs.select("seq").distinct().limit(PUSHED_KEYS + 1).collect()  # bounded
+    few = [r.seq for r in seqs.select("seq").distinct().limit(PUSHED_KEYS + 1).collect()]  # bounded
     if len(few) <= PUSHED_KEYS:
-        return blocks.where(F.col(seq).isin([r.seq for r in few]) if few else F.lit(False)).where(predicate)
+        out = blocks.where(F.col(seq).isin(few) if few else F.lit(False))
+        if arrival and few:
+            column, rows = arrival
+            ranges = [F.col(column).between(a * rows, b * rows + rows - 1) for a, b in _runs(few)]
+            out = out.where(reduce(lambda x, y: x | y, ranges))
+        return out.where(predicate)
     return blocks.where(predicate).join(seqs.select(F.col("seq").alias(seq)).distinct(), seq, "left_semi")

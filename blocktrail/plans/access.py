@@ -47,6 +47,8 @@ class BlockTable:
     #: With several log parts, the index's version per part; block numbers are local * parts + part.
     offsets: Mapping[int, int] | None = None
     parts: int = 1
+    #: Where block numbers are a dense arrival column divided by a number of rows: both, for the scan to prune by.
+    arrival: tuple[str, int] | None = None
 
     @property
     def spark(self) -> SparkSession:
@@ -105,9 +107,9 @@ class BlockTable:
         plan = choose_path(self, predicate, partition) if path == "auto" else AccessPlan(path, tuple(self.kinds), 1.0, "asked for")
         if plan.path in ("scan", "partition"):
             if consistency == "committed":
-                return self.blocks.where(whole.column()) if self.logged is None else fetch_blocks(self.blocks, self.all_blocks(), whole.column())
-            return fetch_blocks(self.blocks, self.candidates(predicate, consistency, version, columns=()), whole.column())
-        return fetch_blocks(self.blocks, self.candidates(predicate, consistency, version, columns=plan.columns), whole.column())
+                return self.blocks.where(whole.column()) if self.logged is None else fetch_blocks(self.blocks, self.all_blocks(), whole.column(), arrival=self.arrival)
+            return fetch_blocks(self.blocks, self.candidates(predicate, consistency, version, columns=()), whole.column(), arrival=self.arrival)
+        return fetch_blocks(self.blocks, self.candidates(predicate, consistency, version, columns=plan.columns), whole.column(), arrival=self.arrival)
 
 
 def keys_per_column(index: Index) -> dict[str, tuple[int, int]]:

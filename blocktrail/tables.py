@@ -66,7 +66,7 @@ def conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
     return once(spark, sf_dir, "conversation rows", make)
 
 
-def indexed(spark: SparkSession, sf_dir: str, name: str, rows: Callable[[SparkSession, str], DataFrame], columns: list[str], ladder: LadderSpec | None = None, upto: float = 1.0) -> BlockTable:
+def indexed(spark: SparkSession, sf_dir: str, name: str, rows: Callable[[SparkSession, str], DataFrame], columns: list[str], ladder: LadderSpec | None = None, upto: float = 1.0, arrival: str | None = None) -> BlockTable:
     """A block table with its index; upto leaves the last share of blocks to the log's tail."""
 
     def make() -> BlockTable:
@@ -77,17 +77,17 @@ def indexed(spark: SparkSession, sf_dir: str, name: str, rows: Callable[[SparkSe
         covered = table.blocks.where(F.col("_seq") <= last)
         index = build_index(covered, table.key_columns(), ladder or grow_ladder(), tag=name)
         logged = table.blocks.select(F.lit(0).alias("zone"), F.col("_seq").alias("seq")).distinct()
-        return replace(table, index=index, logged=logged, indexed_to=last, head=head)
+        return replace(table, index=index, logged=logged, indexed_to=last, head=head, arrival=(arrival, ROWS_A_BLOCK) if arrival else None)
 
     return once(spark, sf_dir, f"{name}/{columns}/{ladder}/{upto}", make)
 
 
 def events_table(spark: SparkSession, sf_dir: str, upto: float = 1.0) -> BlockTable:
-    return indexed(spark, sf_dir, "events", events, ["user_id", "event_type", "k"], upto=upto)
+    return indexed(spark, sf_dir, "events", events, ["user_id", "event_type", "k"], upto=upto, arrival="event_id")
 
 
 def orders_table(spark: SparkSession, sf_dir: str) -> BlockTable:
-    return indexed(spark, sf_dir, "orders", orders, ["o_custkey"])
+    return indexed(spark, sf_dir, "orders", orders, ["o_custkey"], arrival="o_orderkey")
 
 
 def lineitem_table(spark: SparkSession, sf_dir: str) -> BlockTable:

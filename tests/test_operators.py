@@ -16,6 +16,7 @@ from blocktrail.functions.keys import check_indexable, encode_column, encode_lit
 from blocktrail.functions.udtf import explain_lookup, register_index_probe
 from blocktrail.operators import chunk, extract
 from blocktrail.operators.temporal import asof_join, interval_join, last_before
+from blocktrail.operators.scan import _runs
 from blocktrail.plans.access import choose_path
 from blocktrail.plans.build import LadderSpec, build_index, grow_ladder
 from blocktrail.plans.policy import FanPolicy
@@ -139,6 +140,10 @@ def test_access_paths_and_plans(spark):
 
     text = full_scan(events(spark, SMALL).select("user_id", "value"), Eq("user_id", 8))._jdf.queryExecution().toString()
     assert "EqualTo(user_id,8)" in text and "props" not in text.split("ReadSchema")[-1].split("\n")[0]
+    found = table.lookup(And((Eq("user_id", 8), Residual("event_id < 250"))), path="index")
+    assert "GreaterThanOrEqual(event_id,0)" in found._jdf.queryExecution().toString()  # block ranges reach the reader
+    assert _runs([5, 1, 2, 3, 9]) == [(1, 3), (5, 5), (9, 9)]
+    assert _runs([1, 3, 50, 52, 90], 3) == [(1, 3), (50, 52), (90, 90)]  # the smallest gaps close first
     assert "Window" not in table.lookup(Eq("user_id", 8), path="index")._jdf.queryExecution().toString()
 
 
