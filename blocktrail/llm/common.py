@@ -55,6 +55,21 @@ def utf8(column: Column | str) -> Column:
     return F.coalesce(c.cast("string"), F.lit("")).cast("binary")
 
 
+#: Rows and bytes of an Arrow batch: long texts would otherwise meet by the ten thousand on both sides of the pipe.
+BATCH_ROWS, BATCH_BYTES = 1000, 8 << 20
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """df, after lowering the session's Arrow batches to these sizes where they are larger (a run-time setting)."""
+    conf = df.sparkSession.conf
+    if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > BATCH_ROWS:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+    told = conf.get("spark.sql.execution.arrow.maxBytesPerBatch").rstrip("b")
+    if not told.isdigit() or int(told) > BATCH_BYTES:
+        conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+    return df
+
+
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
     """Small slices, so that Python never holds objects for a whole Arrow batch."""
     for batch in batches:
@@ -74,4 +89,4 @@ def arrow_map(df: DataFrame, rows: Callable[[pa.RecordBatch], dict], schema: str
             made = rows(part)
             yield pa.RecordBatch.from_arrays([v if isinstance(v, (pa.Array, pa.ChunkedArray)) else pa.array(v, f.type) for v, f in ((made[f.name], f) for f in target)], schema=target)
 
-    return df.mapInArrow(run, schema)
+    return small_batches(df).mapInArrow(run, schema)

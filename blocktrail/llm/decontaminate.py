@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blocktrail.llm.common import arrow_map, utf8
+from blocktrail.llm.common import arrow_map, small_batches, utf8
 
 WIDTH, SIMILARITY = 5, 0.8
 #: Differing bits of 64 within which items are looked up: 3.5 standard deviations over the mean at similarity 0.8.
@@ -235,5 +235,5 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH,
                     texts = batch.column(batch.schema.get_field_index("text")).to_pylist()
                     yield batch.filter(pa.array([not shared.value.hits((t or "").encode("utf-8", "replace"), cache) for t in texts], pa.bool_()))
 
-        docs = docs.mapInArrow(clean, docs.schema)
+        docs = small_batches(docs).mapInArrow(clean, docs.schema)
     return docs

@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blocktrail.llm.common import arrow_map, utf8
+from blocktrail.llm.common import arrow_map, small_batches, utf8
 from blocktrail.llm.labelled import labelled_features
 from blocktrail.llm.textfeatures import counts, features
 
@@ -111,4 +111,4 @@ def keep_good(docs: DataFrame, model: QualityModel, keep_at: float = KEEP_AT) ->
                     keep.append(not failed and bool(model.probability(features((text or "").encode("utf-8", "replace"), known)[None])[0] >= keep_at))
                 yield batch.filter(pa.array(keep, pa.bool_()))
 
-    return docs.select(*[F.col(f"`{c}`") for c in names]).mapInArrow(run, target)
+    return small_batches(docs.select(*[F.col(f"`{c}`") for c in names])).mapInArrow(run, target)
