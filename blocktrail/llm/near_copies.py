@@ -3,6 +3,10 @@
 Candidates come from two indexes. SimHash fingerprints within two bits meet in the multi-index of simhash.py; but at a
 Jaccard similarity of 0.8 fingerprints of 64 bits differ in six to ten bits, which no small ball reaches, so MinHash
 bands add what SimHash must miss there. All candidates are verified by the exact Jaccard similarity of their shingles.
+
+A band bucket of many texts is not compared pair by pair at once: its texts first meet two heads, and the texts of all
+large buckets then go through an exact join over their rarest shingles, which leaves out only pairs that are in one
+group already or cannot reach the similarity.
 """
 
 from __future__ import annotations
@@ -20,8 +24,11 @@ from blocktrail.llm.simhash import fold, hashes, links, shingles
 WIDTH, SIMILARITY = 5, 0.8
 #: A pair of similarity 0.8 shares one of 20 bands of 8 with probability 0.975, of 0.85 with 0.998.
 BANDS, DEPTH = 20, 8
-#: Members of a bucket that are compared with one another; in larger ones with its centre and its first member.
+#: Members of a bucket that are compared with one another; in larger ones with its centre and its first member, and then
+#: by the join over rare shingles.
 SMALL_BUCKET = 8
+#: Texts of one shingle that one call compares; more are dealt into parts, and every two parts meet.
+PART = 1024
 _MULTIPLY = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -66,9 +73,9 @@ def _signatures(docs: DataFrame, width: int) -> DataFrame:
     return arrow_map(docs, rows, "id bigint, content binary, fp bigint, bands array<bigint>")
 
 
-def _bucket_pairs(keys: DataFrame) -> DataFrame:
+def _bucket_pairs(keys: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(a, b) candidates of keys(id, key): within small buckets everybody, in larger ones everybody with the member that
-    shares most buckets, the centre of its copies, and with the first."""
+    shares most buckets, the centre of its copies, and with the first. Also (id) of all members of larger ones."""
     sizes = keys.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     shared = materialise(keys.join(sizes, "key"), "buckets")
     popular = shared.groupBy("id").agg(F.sum("n").alias("met"))
@@ -79,30 +86,66 @@ def _bucket_pairs(keys: DataFrame) -> DataFrame:
     few = shared.where(f"n <= {SMALL_BUCKET}").groupBy("key").agg(F.collect_list("id").alias("ids"))  # at most SMALL_BUCKET
     every = few.select("ids", F.explode("ids").alias("id")).select("id", F.explode("ids").alias("other"))
     both = stars.unionByName(every).where("id <> other")
-    return both.select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b")).distinct()
+    return both.select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b")).distinct(), shared.where(f"n > {SMALL_BUCKET}").select("id").distinct()
 
 
-def near_copy_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
-    """(id, leader) of every document that has a copy: leader is the smallest id of its group.
+def _least_shared(size, similarity: float):
+    """The smallest whole number of common shingles for that share of size; sums of floats err to the lower side."""
+    return np.ceil(similarity * size - 1e-9).astype(np.int64)
 
-    A group joins texts of equal words (A-Z lower-cased) and, over verified candidates, texts whose sets of word shingles
-    have that Jaccard similarity or more; texts without words are copies of one another; null counts as empty; rows that
-    repeat an id count once; a null id is in no group; an empty table gives no rows; extra columns are ignored.
+
+def rare_pairs(texts: DataFrame, width: int, similarity: float) -> DataFrame:
+    """(a, b), a < b: all pairs of texts(id, t, grp) of different groups that can have the similarity.
+
+    Shingles are put in one order for all texts, rare ones first. Two sets that are similar enough share one of the first
+    n - ceil(similarity * n) + 1 of each; at the first that they share, what follows in both must still be enough.
     """
-    texts = docs.select(F.col(id_col).cast("bigint").alias("id"), utf8(text_col).alias("t")).where("id is not null")
-    signed = materialise(_signatures(texts, width), "signatures")
-    firsts = signed.groupBy("content").agg(F.min("id").alias("first"))
-    # the join keys hold the id, so a large group of equal texts is no hot key
-    alone = signed.join(firsts.select("content", F.col("first").alias("id")), ["content", "id"]).dropDuplicates(["content", "id"]).where(F.size("bands") > 0)
-    alone = materialise(alone, "distinct")
-    prints = alone.groupBy("fp").agg(F.min("id").alias("first"))
-    near = links(prints.select("fp")).join(prints.select(F.col("fp").alias("u"), F.col("first").alias("a")), "u").join(prints.select(F.col("fp").alias("v"), F.col("first").alias("b")), "v")
-    same = alone.select("id", "fp").join(prints, "fp").where("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"))
-    banded = _bucket_pairs(alone.select("id", F.explode("bands").alias("key")))
-    pairs = near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).unionByName(same.select("a", "b")).unionByName(banded).distinct()
-    pairs = materialise(pairs, "pairs")
-    kept = alone.select("id").join(pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct(), "id", "left_semi")
-    bodies = texts.join(kept, "id", "left_semi").dropDuplicates(["id"])
+
+    def coded(batch: pa.RecordBatch) -> dict:
+        codes = [np.unique(hashes(shingles(t.lower().split(), width)).view(">u8").astype(np.uint64).ravel()).view(np.int64) for t in batch.column(1).to_pylist()]
+        return {"id": batch.column(0), "grp": batch.column(2), "codes": pa.array(codes, pa.list_(pa.int64()))}
+
+    coded_texts = materialise(arrow_map(texts.select("id", "t", "grp"), coded, "id bigint, grp bigint, codes array<bigint>", 64), "codes")
+    single = coded_texts.select("id", "grp", F.explode("codes").alias("code"))
+    spread = single.groupBy("code").agg(F.count("*").alias("held"), F.min("grp").alias("low"), F.max("grp").alias("high")).where("held > 1")
+    # a shingle of one text comes first in the order, in any order, and meets nothing; so only the others are joined
+    found = single.join(spread, "code").groupBy("id", "grp").agg(F.sort_array(F.collect_list(F.struct("held", "code", F.expr("low <> high").alias("parts")))).alias("common"))
+    found = found.join(coded_texts.select("id", F.size("codes").alias("n")), "id")
+    found = found.withColumn("alone", F.col("n") - F.size("common"))
+    prefix = F.greatest(F.lit(0), F.col("n") - F.ceil(F.col("n") * similarity - 1e-9) + 1 - F.col("alone"))
+    found = found.where(prefix > 0).withColumn("common", F.slice("common", F.lit(1), prefix.cast("int")))
+    placed = found.select("id", "grp", "n", "alone", F.posexplode("common").alias("at", "s")).where("s.parts")
+    placed = materialise(placed.select(F.col("s.code").alias("code"), "id", "grp", F.col("n").cast("bigint").alias("n"), (F.col("alone") + F.col("at")).cast("bigint").alias("at")), "rare")
+    sizes = placed.groupBy("code").agg(F.count("*").alias("m"), F.min("grp").alias("low"), F.max("grp").alias("high")).where("low <> high")
+    met = placed.join(sizes.select("code", F.ceil(F.col("m") / PART).cast("int").alias("parts")), "code")
+    met = met.withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    cells = met.groupBy("code", F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j")).agg(F.collect_list(F.struct("id", "grp", "n", "at", F.col("part").cast("bigint").alias("part"))).alias("texts"))  # at most two parts
+
+    def meet(batch: pa.RecordBatch) -> dict:
+        held = batch.column(2)
+        ends = np.cumsum([0, *(len(x) for x in held)])
+        flat = held.flatten()
+        ids, groups, n, at, part = (c.to_numpy(zero_copy_only=False) for c in flat.flatten())
+        left, right = [], []
+        for k, (i, j) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist())):
+            own = np.arange(ends[k], ends[k + 1])
+            x, y = (own, own) if i == j else (own[part[own] == i], own[part[own] == j])
+            sizes = n[x][:, None] + n[y]
+            ok = np.minimum((n - at)[x][:, None], (n - at)[y]) >= _least_shared(sizes, similarity / (1 + similarity))
+            ok &= groups[x][:, None] != groups[y]
+            if i == j:
+                ok &= ids[x][:, None] < ids[y]
+            p, q = np.nonzero(ok)
+            left.append(ids[x[p]])
+            right.append(ids[y[q]])
+        a, b = (np.concatenate([*c, np.zeros(0, dtype=np.int64)]) for c in (left, right))
+        return {"a": np.minimum(a, b), "b": np.maximum(a, b)}
+
+    return arrow_map(cells.select("i", "j", "texts"), meet, "a bigint, b bigint", 64).distinct()
+
+
+def _verified(pairs: DataFrame, bodies: DataFrame, width: int, similarity: float) -> DataFrame:
+    """(u, v): the pairs(a, b) whose bodies(id, t), one by id, have the similarity."""
     sided = pairs.join(bodies.select(F.col("id").alias("a"), F.col("t").alias("s")), "a").join(bodies.select(F.col("id").alias("b"), "t"), "b").select("a", "b", "s", "t")
 
     def verify(batch: pa.RecordBatch) -> dict:
@@ -119,8 +162,40 @@ def near_copy_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
             ok.append(both >= similarity * (len(x) + len(y) - both))
         return {"u": batch.column(0).filter(pa.array(ok, pa.bool_())), "v": batch.column(1).filter(pa.array(ok, pa.bool_()))}
 
-    verified = arrow_map(sided, verify, "u bigint, v bigint")
-    found = components(verified)
+    return arrow_map(sided, verify, "u bigint, v bigint", 64)
+
+
+def near_copy_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
+    """(id, leader) of every document that has a copy: leader is the smallest id of its group.
+
+    A group joins texts of equal words (A-Z lower-cased) and, over verified candidates, texts whose sets of word shingles
+    have that Jaccard similarity or more; texts without words are copies of one another; null counts as empty; rows that
+    repeat an id count once; a null id is in no group; an empty table gives no rows; extra columns are ignored.
+    """
+    texts = docs.select(F.col(id_col).cast("bigint").alias("id"), utf8(text_col).alias("t")).where("id is not null")
+    signed = materialise(_signatures(texts, width), "signatures")
+    firsts = signed.groupBy("content").agg(F.min("id").alias("first"))
+    # the join keys hold the id, so a large group of equal texts is no hot key
+    alone = signed.join(firsts.select("content", F.col("first").alias("id")), ["content", "id"]).dropDuplicates(["content", "id"]).where(F.size("bands") > 0)
+    alone = materialise(alone, "distinct")
+    prints = alone.groupBy("fp").agg(F.min("id").alias("first"))
+    near = links(prints.select("fp")).join(prints.select(F.col("fp").alias("u"), F.col("first").alias("a")), "u").join(prints.select(F.col("fp").alias("v"), F.col("first").alias("b")), "v")
+    same = alone.select("id", "fp").join(prints, "fp").where("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"))
+    banded, crowded = _bucket_pairs(alone.select("id", F.explode("bands").alias("key")))
+    pairs = near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).unionByName(same.select("a", "b")).unionByName(banded).distinct()
+    pairs = materialise(pairs, "pairs")
+    kept = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    bodies = materialise(texts.join(kept, "id", "left_semi").dropDuplicates(["id"]), "bodies")
+    found = components(_verified(pairs, bodies, width, similarity))
+    # every member of a large bucket has met its heads, so its text is among the bodies
+    crowd = bodies.join(crowded, "id", "left_semi").join(found.select(F.col("node").alias("id"), "root"), "id", "left").select("id", "t", F.coalesce("root", "id").alias("grp"))
+    rest = materialise(_verified(materialise(rare_pairs(crowd, width, similarity), "rare-pairs"), bodies, width, similarity), "rest")
+    # the groups that the second pass joins
+    ends = found.withColumnRenamed("node", "n")
+    rest = rest.join(ends.select(F.col("n").alias("u"), F.col("root").alias("ru")), "u", "left").join(ends.select(F.col("n").alias("v"), F.col("root").alias("rv")), "v", "left")
+    rest = components(rest.select(F.coalesce("ru", "u").alias("u"), F.coalesce("rv", "v").alias("v")))
+    found = found.unionByName(rest.select("node", F.col("node").alias("root"))).groupBy("node").agg(F.min("root").alias("via"))
+    found = found.join(rest.select(F.col("node").alias("via"), "root"), "via", "left").select("node", F.coalesce("root", "via").alias("root"))
     groups = firsts.join(found.select(F.col("node").alias("first"), F.col("root").alias("leader")), "first", "left")
     groups = groups.select("content", "first", F.coalesce("leader", "first").alias("leader"))
     placed = signed.select("id", "content").join(groups, "content")
