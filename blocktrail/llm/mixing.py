@@ -42,12 +42,13 @@ def training_time(share_done: Column, rank: Column, schedules: tuple[tuple[float
 
 
 def curriculum_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, share: float = 1.5, epochs: int = 2, whole: bool = False, schedules: tuple[tuple[float, ...], ...] = SCHEDULES) -> DataFrame:
-    """(id, source, size, source_size, target, taken, copies, position), range-sorted by position.
+    """(id, source, size, source_size, target, taken, copies, position, positions), range-sorted by position.
 
     A source's documents form an endless stream, ordered by the MD5 of the id and repeated at most epochs times; it is
     read until the source's target is met. The last document is cut at the target's word, or with whole=True left out
-    if less than half of it fits, so taken is size times copies. position is the training time (0 to 1) at which the
-    schedule has asked for all words before the document; null if nothing of it is taken. Null texts have size 0, a
+    if less than half of it fits, so taken is size times copies. positions has, for each copy in turn, the training time
+    (0 to 1) at which the schedule has asked for all words of the stream before that copy; position is the first of them,
+    null if nothing is taken. Null texts have size 0, a
     null source is a source of its own (last), rows that repeat an id are documents of their own, and an empty table
     gives no rows. Prefix sums run over buckets of the MD5 first and inside one bucket of one source then, so the
     largest source spreads like any other.
@@ -69,9 +70,11 @@ def curriculum_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     zero = F.lit(0).cast("bigint")
     copies = sum((F.when(a > 0, 1).otherwise(0) if not whole else F.when((a * 2 >= F.col("size")) & (a > 0), 1).otherwise(0) for a in asked), F.lit(0))
     taken = F.col("size") * copies if whole else sum((F.least(F.col("size"), F.greatest(a, zero)) for a in asked), zero)
-    done = F.least(F.col("start") / F.greatest(F.col("goal"), F.lit(1)), F.lit(1.0))
-    out = placed.withColumn("copies", copies.cast("int")).withColumn("taken", taken.cast("bigint")).withColumn("position", F.when(F.col("copies") > 0, training_time(done, F.col("rank"), schedules)))
-    return out.select("id", "source", "size", "source_size", "target", "taken", "copies", "position").repartitionByRange("position", "id").sortWithinPartitions("position", "id")
+    read = [F.least((F.col("start") + F.col("source_size") * e) / F.greatest(F.col("goal"), F.lit(1)), F.lit(1.0)) for e in range(epochs)]
+    times = F.array(*[training_time(done, F.col("rank"), schedules) for done in read])
+    out = placed.withColumn("copies", copies.cast("int")).withColumn("taken", taken.cast("bigint")).withColumn("positions", F.slice(times, F.lit(1), F.col("copies")))
+    out = out.withColumn("position", F.get("positions", F.lit(0)))
+    return out.select("id", "source", "size", "source_size", "target", "taken", "copies", "position", "positions").repartitionByRange("position", "id").sortWithinPartitions("position", "id")
 
 
 def mix_digest(docs: DataFrame) -> DataFrame:

@@ -36,10 +36,12 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeats or leaves out whole documents so that sources meet their target weights."""
-    plan = curriculum_mix(docs, whole=True).where("copies > 0").groupBy("id").agg(F.max("copies").alias("copies"))
-    taken = _columns(docs).join(plan, F.col("doc_id").eqNullSafe(F.col("id")))
-    return _columns(taken.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))))
+    """Repeats or leaves out whole documents so that sources meet their target weights; the copies of each part lie in training
+    order, and parts are dealt by id, so readers of all parts see the mixture of each time together."""
+    plan = curriculum_mix(docs, whole=True).where("copies > 0").groupBy("id").agg(F.max(F.struct("copies", "positions")).alias("most"))
+    taken = _columns(docs).join(plan.hint("merge"), F.col("doc_id").eqNullSafe(F.col("id")))
+    copies = taken.select(*COLUMNS, F.explode("most.positions").alias("position"))
+    return _columns(copies.sortWithinPartitions("position", "doc_id"))
 
 
 def sharding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
