@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from blocktrail.functions.hashing import xx64, xx64_int
+
 WORDS, HASHES = 64, 4
 
 
@@ -12,6 +14,12 @@ def positions(key: Column, words: int = WORDS, hashes: int = HASHES) -> Column:
     return F.array(*[F.pmod(F.xxhash64(F.lit(1000 + i), key), F.lit(words * 64)) for i in range(hashes)])
 
 
+def positions_of(key: str, words: int = WORDS, hashes: int = HASHES) -> list[int]:
+    """The same for a literal on the driver."""
+    found = (xx64(key.encode(), xx64_int(1000 + i, 42)) for i in range(hashes))
+    return [((n - (1 << 64)) if n >> 63 else n) % (words * 64) for n in found]
+
+
 def node_blooms(entries: DataFrame, words: int = WORDS, hashes: int = HASHES) -> DataFrame:
     """(node_id, word, bits) over the keys of each node; an all-zero word has no row."""
     bits = entries.select("node_id", F.explode(positions(F.col("key"), words, hashes)).alias("at"))

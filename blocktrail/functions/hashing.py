@@ -46,3 +46,50 @@ class LevelHash:
         for i in range(1, level + 1):
             key = self.next_key(key, i)
         return key
+
+
+# --- the same on the driver, for literals
+
+_MASK = (1 << 64) - 1
+
+
+def hash_text(key: str, level: int, moduli: list[int] | None, family: str) -> str:
+    """The key at a level, as LevelHash computes it on columns."""
+    import hashlib
+
+    for i in range(1, level + 1):
+        if moduli is None:
+            return key
+        m = moduli[min(i, len(moduli)) - 1]
+        if family == "md5":
+            number = int(hashlib.md5(key.encode()).hexdigest()[:15], 16) if i == 1 else int(key)
+        else:
+            number = xx64(key.encode(), xx64_int(i, 42))
+            number -= 1 << 64 if number >> 63 else 0
+        key = str(number % m)
+    return key
+
+
+def xx64(data: bytes, seed: int) -> int:
+    import xxhash
+
+    return xxhash.xxh64_intdigest(data, seed & _MASK)
+
+
+def xx64_int(value: int, seed: int) -> int:
+    """How Spark's xxhash64 takes a 32-bit integer."""
+    p1, p2, p3, p5 = 0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5
+    h = (seed + p5 + 4) & _MASK
+    h ^= ((value & 0xFFFFFFFF) * p1) & _MASK
+    h = ((((h << 23) | (h >> 41)) & _MASK) * p2 + p3) & _MASK
+    h ^= h >> 33
+    h = h * p2 & _MASK
+    h ^= h >> 29
+    h = h * p3 & _MASK
+    return h ^ (h >> 32)
+
+
+def signed_xx64(text: str) -> int:
+    """xxhash64 of one text column, as Spark computes it."""
+    number = xx64(text.encode(), 42)
+    return number - (1 << 64) if number >> 63 else number

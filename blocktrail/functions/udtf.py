@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import udtf
 
 from blocktrail.plans.build import Index
-from blocktrail.sources.datasource import hash_text
+from blocktrail.functions.hashing import hash_text
 
 
 def explain_lookup(index: Index, column: str, key: str) -> DataFrame:

@@ -2,9 +2,15 @@
 
 from __future__ import annotations
 
+import hashlib
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from blocktrail.functions.hashing import md5_number, signed_xx64
+from blocktrail.functions.keys import encode_literal
+
 
 def chunk_by_rows(df: DataFrame, order: list[str], rows: int, per: list[str] | None = None, name: str = "_seq") -> DataFrame:
     """Blocks of exactly `rows` records in arrival order, numbered per source: nothing is numbered across sources, so
@@ -29,9 +35,11 @@ def chunk_by_bytes(df: DataFrame, order: list[str], size: Column, limit: int, pe
     return df.withColumn(name, F.floor(F.coalesce(F.sum(size).over(window), F.lit(0)) / limit).cast("bigint"))
 
 
-def coalesce_chunks(df: DataFrame, zone: str, seq: str, partitions: int) -> DataFrame:
-    """Many small chunks become few large blocks: one exchange, rows of a block side by side."""
-    return df.repartition(partitions, zone).sortWithinPartitions(zone, seq)
+def coalesce_chunks(df: DataFrame, zone: str, seq: str, size: Column, target_bytes: int = 128 << 20) -> DataFrame:
+    """Many small chunks become few large files of about target_bytes each: one range exchange by (zone, block), so a
+    block's rows stay side by side and files prune by block number."""
+    total = df.agg(F.sum(size).alias("n")).first().n or 0
+    return df.repartitionByRange(max(1, round(total / target_bytes)), zone, seq).sortWithinPartitions(zone, seq)
 
 
 def assign_round_robin(batches: DataFrame, number: str, servers: int) -> DataFrame:
@@ -58,13 +66,18 @@ def pick_servers(topology: DataFrame, k: int) -> DataFrame:
     return topology.where("healthy").withColumn("choice", F.row_number().over(near)).where(F.col("choice") <= k)
 
 
-def zone_of(policy: str, zones: int, key: Column | None = None, seq: Column | None = None, bounds: list | None = None) -> Column:
-    """Zone function: hash of a key, round-robin by block number, or range by bounds."""
+def zone_of(policy: str, zones: int, key: Column | None = None, seq: Column | None = None, bounds: list | None = None, family: str = "xxhash64") -> Column:
+    """Zone function: hash of a key (as text), round-robin by block number, or range by bounds. A null key has a zone like
+    any other: its hash's, or the last range."""
     if policy == "hash":
-        return F.pmod(F.xxhash64(key), F.lit(zones)).cast("int")
+        text = key.cast("string")
+        number = md5_number(F.coalesce(text, F.lit(""))) if family == "md5" else F.xxhash64(text)
+        return F.pmod(number, F.lit(zones)).cast("int")
     if policy == "round_robin":
         return F.pmod(seq, F.lit(zones)).cast("int")
     if policy == "range":
+        if bounds is None:
+            raise ValueError("range zones need bounds; see range_bounds")
         out = F.lit(len(bounds))
         for i, b in reversed(list(enumerate(bounds))):
             out = F.when(key <= F.lit(b), i).otherwise(out)
@@ -72,14 +85,56 @@ def zone_of(policy: str, zones: int, key: Column | None = None, seq: Column | No
     raise ValueError(f"unknown zone policy {policy}")
 
 
-def range_bounds(df: DataFrame, key: str, zones: int, accuracy: int = 10_000) -> list:
-    """Upper bounds of all zones but the last, from mergeable quantile sketches: a few numbers reach the driver."""
+@dataclass(frozen=True)
+class Zoning:
+    """The zones of a feed or table: policy, key column and number, and for ranges the stored upper bounds. replicas is
+    what the store is asked to keep of each zone; copies themselves are the file system's."""
+
+    policy: str
+    key: str | None
+    zones: int
+    bounds: tuple | None = None
+    family: str = "xxhash64"
+    replicas: int = 1
+
+    def column(self, seq: str = "_seq") -> Column:
+        return zone_of(self.policy, self.zones, F.col(self.key) if self.key else None, F.col(seq), list(self.bounds) if self.bounds is not None else None, self.family)
+
+    def route(self, values: set | None, kind) -> list[int] | None:
+        """The zones of rows whose key is one of the values; None if that is any."""
+        if values is None or self.policy == "round_robin":
+            return None
+        out = set()
+        for v in values:
+            text = encode_literal(v, kind)
+            if text is None:
+                continue
+            if self.policy == "range":
+                out.add(next((i for i, b in enumerate(self.bounds or ()) if _typed(v, b) <= b), len(self.bounds or ())))
+            elif self.family == "md5":
+                out.add(int(hashlib.md5(text.encode()).hexdigest()[:15], 16) % self.zones)
+            else:
+                out.add(signed_xx64(text) % self.zones)
+        return sorted(out)
+
+
+def _typed(value: object, like: object):
+    return value if isinstance(value, type(like)) or (isinstance(value, (int, float)) and isinstance(like, (int, float))) else type(like)(value)
+
+
+def range_bounds(df: DataFrame, key: str, zones: int, accuracy: int = 10_000, exact: bool = False) -> list:
+    """Upper bounds of all zones but the last, from mergeable quantile sketches (or exact ones): a few numbers reach the
+    driver."""
+    if exact:
+        cuts = [F.expr(f"percentile_disc({i / zones}) WITHIN GROUP (ORDER BY `{key}`)").alias(f"b{i}") for i in range(1, zones)]
+        return [b for b in df.agg(*cuts).first() if b is not None] if cuts else []
     return df.select(F.percentile_approx(key, [i / zones for i in range(1, zones)], accuracy)).first()[0] or []
 
 
 def number_rows(df: DataFrame, order: list[str], name: str = "row_no") -> DataFrame:
     """Arrival numbers 0.. over the whole input in that order, without a window over all rows: range sort, write once,
-    then add to each row's place in its partition the rows of the partitions before (one count per partition)."""
+    then add to each row's place in its partition the rows of the partitions before (one count per partition). Rows that
+    are written on as they come stay in that order."""
     from blocktrail.scratch import materialise
 
     laid = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("placed_at", F.monotonically_increasing_id())

@@ -19,11 +19,13 @@ def probes_from(df: DataFrame, values: str, column: str, table: BlockTable) -> D
 
 def blocks_of(table: BlockTable, df: DataFrame, values: str, column: str) -> DataFrame:
     """(key, seq) candidates of all values at once: one walk of the forest, whatever their number."""
-    return frontier_scan(table.index, probes_from(df, values, column, table)).select("key", "seq")
+    return frontier_scan(table.index, probes_from(df, values, column, table), columns=[column]).select("key", "seq")
 
 
 def rows_of(table: BlockTable, df: DataFrame, values: str, column: str) -> DataFrame:
-    """All rows of the given values: candidate blocks by semi join, then the exact key by a second one."""
+    """All committed rows of the given values: candidate blocks and the log's tail, then the exact key by a semi join."""
     wanted = df.select(F.col(values).cast(table.kinds[column]).alias(column)).distinct()
-    candidates = blocks_of(table, df, values, column).select(F.col("seq").alias("_seq")).distinct()
-    return table.blocks.join(candidates, "_seq", "left_semi").join(wanted, column, "left_semi")
+    candidates = blocks_of(table, df, values, column).select("seq")
+    if not table.covered():
+        candidates = candidates.unionByName(table.tail().select("seq"))
+    return table.fetch(candidates, F.col(column).isNotNull()).join(wanted, column, "left_semi")

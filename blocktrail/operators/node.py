@@ -109,9 +109,12 @@ def shard(entries: DataFrame, parts: int, hashing: LevelHash | None = None) -> D
     return entries.withColumn("node_id", F.format_string("%s#%d", "node_id", number))
 
 
-def shard_nodes(nodes: DataFrame, sharded: DataFrame) -> DataFrame:
-    """Manifest of sharded nodes: each shard covers the whole interval; the complete set covers its blocks once."""
-    own = sharded.select("node_id").distinct().withColumn("was", F.regexp_replace("node_id", r"#\d+$", ""))
-    base = nodes.select(F.col("node_id").alias("was"), "zone", "column", "level", "seq_lo", "seq_hi", "n_blocks", "sealed", "parents", "children")
-    out = own.join(base, "was").join(_sizes(sharded), "node_id")
-    return out.select("zone", "column", "level", "node_id", "seq_lo", "seq_hi", "n_blocks", "n_keys", "n_ptrs", "bytes", "sealed", "parents", "children", F.array("node_id").alias("leaf_ids"), F.lit(None).cast("string").alias("segment"))
+def shard_nodes(nodes: DataFrame, sharded: DataFrame, parts: int) -> DataFrame:
+    """Manifest of sharded nodes: each shard covers the whole interval and has a row even if it holds no key, so shards of
+    neighbours line up; the complete set covers its blocks once."""
+    number = F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("number")
+    base = nodes.select(F.col("node_id").alias("was"), "zone", "column", "level", "seq_lo", "seq_hi", "n_blocks", "sealed", "parents", "children", number)
+    base = base.withColumn("node_id", F.format_string("%s#%d", "was", "number"))
+    out = base.join(_sizes(sharded), "node_id", "left")
+    sizes = [F.coalesce(c, F.lit(0)).cast("bigint").alias(c) for c in ("n_keys", "n_ptrs", "bytes")]
+    return out.select("zone", "column", "level", "node_id", "seq_lo", "seq_hi", "n_blocks", *sizes, "sealed", "parents", "children", F.array("node_id").alias("leaf_ids"), F.lit(None).cast("string").alias("segment"))

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from blocktrail.operators.node import fuse_entries, fuse_nodes
-from blocktrail.plans.build import Index, _plan, _store
+from blocktrail.plans.build import Index, _plan, rewritten
 
 
 def _renamed(column: str, names: DataFrame, df: DataFrame, key: list[str]) -> DataFrame:
@@ -31,16 +31,13 @@ def fuse_with_parents(index: Index, policy, level: int) -> Index:
     if index.ladder.mode == "key":
         above = _renamed("children", plan, above, ["zone", "column", "level", "node_id", "key"])
     rest = entries.where(~F.col("level").isin(level, level + 1))
-    path = _store(merged.unionByName(above).unionByName(rest), index.path("seg=dag"))
-    held = index.read([path])
-    fresh = fuse_nodes(here, plan, held.where(F.col("level") == level), path)
+    fresh = fuse_nodes(here, plan, merged)
     others = index.nodes.where(F.col("level") != level)
     direct = F.col("level") == level + 1
     others = _renamed("children", plan, others.where(direct), ["node_id"]).unionByName(others.where(~direct))
     if level == 0:
         up = F.col("level") > 0
         others = _renamed("leaf_ids", plan, others.where(up), ["node_id"]).unionByName(others.where(~up))
-    nodes_path = index.path("manifest")
-    others.withColumn("segment", F.lit(path)).unionByName(fresh).select(*index.nodes.columns).write.parquet(nodes_path)
+    out = rewritten(index, merged.unionByName(above).unionByName(rest), others.unionByName(fresh))
     plan.unpersist()
-    return Index(index.spark, index.root, index.ladder, (path,), None, nodes_path)
+    return out

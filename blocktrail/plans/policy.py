@@ -1,21 +1,34 @@
-"""Policies decide from the manifest alone which nodes are combined. A plan is (node_id, new_id, sealed)."""
+"""Policies decide from the manifest alone which nodes are combined. A plan is (node_id, new_id, sealed).
+
+Nodes of different zones, columns or shards never meet: a node that was cut into shards is combined with equal shards of
+its neighbours only.
+"""
 
 from __future__ import annotations
 
 from dataclasses import dataclass
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from blocktrail.operators.prefix import running
+
 PLAN = "node_id string, new_id string, sealed boolean"
+_GROUP = ["zone", "column", "shard"]
+
 
+def shard_of(node_id: str = "node_id") -> Column:
+    """The number behind the # of a sharded node's id; empty for others."""
+    return F.regexp_extract(node_id, r"#(\d+)$", 1)
 
-def _name(level: int, sealed: DataFrame) -> DataFrame:
-    """Give each group the id of its column, zone, level and interval."""
-    made = sealed.groupBy("zone", "column", "grp").agg(F.min("seq_lo").alias("lo"), F.max("seq_hi").alias("hi"), F.min("node_id").alias("one"))
-    made = made.withColumn("new_id", F.format_string(f"%s/z%d/L{level}/%d-%d/%s", "column", "zone", "lo", "hi", F.substring(F.md5("one"), 1, 6)))
-    return sealed.join(made.select("zone", "column", "grp", "new_id"), ["zone", "column", "grp"]).select("node_id", "new_id", "sealed")
+
+def _name(level: int, grouped: DataFrame) -> DataFrame:
+    """Give each group the id of its column, zone, level, interval and shard. grouped has zone, column, shard, grp."""
+    made = grouped.groupBy(*_GROUP, "grp").agg(F.min("seq_lo").alias("lo"), F.max("seq_hi").alias("hi"), F.min("node_id").alias("one"))
+    base = F.format_string(f"%s/z%d/L{level}/%d-%d/%s", "column", "zone", "lo", "hi", F.substring(F.md5("one"), 1, 6))
+    made = made.withColumn("new_id", F.when(F.col("shard") == "", base).otherwise(F.concat(base, F.lit("#"), "shard")))
+    return grouped.join(made.select(*_GROUP, "grp", "new_id"), [*_GROUP, "grp"]).select("node_id", "new_id", "sealed")
 
 
 @dataclass(frozen=True)
@@ -25,18 +38,21 @@ class FanPolicy:
     fan: int = 4
 
     def plan(self, nodes: DataFrame, level: int) -> DataFrame:
-        order = Window.partitionBy("zone", "column").orderBy("seq_lo", "node_id")
-        grouped = nodes.withColumn("grp", F.floor((F.row_number().over(order) - 1) / self.fan))
-        sized = grouped.withColumn("sealed", F.count("*").over(Window.partitionBy("zone", "column", "grp")) >= self.fan)
-        return _name(level, sized)
+        placed = nodes.select("zone", "column", "node_id", "seq_lo", "seq_hi", shard_of().alias("shard"))
+        ranked = running(placed, _GROUP, ["seq_lo", "node_id"], "seq_lo", {"rank_": ("sum", F.lit(1).cast("bigint"))})
+        grouped = ranked.withColumn("grp", F.floor((F.col("rank_") - 1) / self.fan))
+        full = grouped.groupBy(*_GROUP, "grp").agg((F.count("*") >= self.fan).alias("sealed"))
+        return _name(level, grouped.join(full, [*_GROUP, "grp"]))
 
 
 @dataclass(frozen=True)
 class SizePolicy:
-    """Neighbours are taken while the group is under the threshold; a node at or over it stays alone."""
+    """Neighbours are taken while the group is under the threshold; a node at or over it stays alone. No group spans two
+    stretches of block numbers, so one task packs the nodes of one stretch; a group that a stretch's end cuts is closed."""
 
     threshold: int = 64 << 20
     measure: str = "bytes"
+    stretch: int = 1 << 16
 
     def plan(self, nodes: DataFrame, level: int) -> DataFrame:
         threshold, measure = self.threshold, self.measure
@@ -53,11 +69,14 @@ class SizePolicy:
                 if held >= threshold:
                     closed.add(group)
                     group, held, count = group + 1, 0, 0
-            return pdf.assign(grp=groups, sealed=[g in closed for g in groups])[["zone", "column", "node_id", "seq_lo", "seq_hi", "grp", "sealed"]]
+            return pdf.assign(inner=groups, sealed=[g in closed for g in groups])[["zone", "column", "shard", "stretch", "node_id", "seq_lo", "seq_hi", "inner", "sealed"]]
 
-        # a group is the manifest rows of one column and zone: one row per node, never keys or data
-        packed = nodes.select("zone", "column", "node_id", "seq_lo", "seq_hi", measure).groupBy("zone", "column").applyInPandas(pack, "zone int, column string, node_id string, seq_lo bigint, seq_hi bigint, grp bigint, sealed boolean")
-        return _name(level, packed)
+        narrow = nodes.select("zone", "column", "node_id", "seq_lo", "seq_hi", measure, shard_of().alias("shard"), F.floor(F.col("seq_lo") / self.stretch).alias("stretch"))
+        # a group is the manifest rows of one stretch: one row per node, never keys or data
+        packed = narrow.groupBy("zone", "column", "shard", "stretch").applyInPandas(pack, "zone int, column string, shard string, stretch bigint, node_id string, seq_lo bigint, seq_hi bigint, inner bigint, sealed boolean")
+        last = narrow.groupBy(*_GROUP).agg(F.max("stretch").alias("last"))
+        packed = packed.join(last, _GROUP).withColumn("sealed", F.col("sealed") | (F.col("stretch") < F.col("last")))
+        return _name(level, packed.withColumn("grp", F.concat_ws("/", "stretch", "inner")))
 
 
 @dataclass(frozen=True)
@@ -68,7 +87,12 @@ class SimilarityPolicy:
     method: str = "exact"
 
     def similar(self, entries: DataFrame) -> DataFrame:
-        """(a, b, similarity) with a < b of entries(node_id, key)."""
+        """(a, b, similarity) with a < b of entries(node_id, key).
+
+        Exact by a prefix filter: keys are ordered by how many nodes hold them, rare ones first. Two sets of the
+        similarity share one of the first n - ceil(least * n) + 1 of each, so pairs meet only there, never at common
+        keys, and the pairs that met are counted in full. Sets of sizes too far apart are left out before.
+        """
         keys = entries.select("node_id", "key").distinct()
         if self.method == "minhash":
             from pyspark.ml.feature import HashingTF, MinHashLSH
@@ -78,23 +102,39 @@ class SimilarityPolicy:
             model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=8, seed=7).fit(vectors)
             near = model.approxSimilarityJoin(vectors, vectors, 1 - self.least + 1e-9, distCol="distance")
             return near.select(F.col("datasetA.node_id").alias("a"), F.col("datasetB.node_id").alias("b"), (1 - F.col("distance")).alias("similarity")).where("a < b").distinct()
+        held = keys.groupBy("key").agg(F.count("*").alias("held"))
         sizes = keys.groupBy("node_id").agg(F.count("*").alias("n"))
-        left, right = keys.withColumnRenamed("node_id", "a"), keys.withColumnRenamed("node_id", "b")
-        both = left.join(right, "key").where("a < b").groupBy("a", "b").agg(F.count("*").alias("both"))
-        joined = both.join(sizes.select(F.col("node_id").alias("a"), F.col("n").alias("na")), "a").join(sizes.select(F.col("node_id").alias("b"), F.col("n").alias("nb")), "b")
-        return joined.select("a", "b", (F.col("both") / (F.col("na") + F.col("nb") - F.col("both"))).alias("similarity")).where(F.col("similarity") >= self.least)
+        order = Window.partitionBy("node_id").orderBy("held", "key")  # one node's keys: bounded by node size
+        ranked = keys.join(held, "key").join(sizes, "node_id").withColumn("at", F.row_number().over(order))
+        first = ranked.where(F.col("at") <= F.col("n") - F.ceil(F.col("n") * self.least - 1e-9) + 1).select("node_id", "key", "n")
+        left, right = first.toDF("a", "key", "na"), first.toDF("b", "key", "nb")
+        fits = (F.least("na", "nb") >= F.greatest("na", "nb") * self.least - 1e-9) & (F.col("a") < F.col("b"))
+        met = left.join(right, "key").where(fits).select("a", "b", "na", "nb").distinct()
+        whole = met.join(keys.withColumnRenamed("node_id", "a"), "a").join(keys.withColumnRenamed("node_id", "b"), ["b", "key"])
+        both = whole.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("both"))
+        return both.select("a", "b", (F.col("both") / (F.col("na") + F.col("nb") - F.col("both"))).alias("similarity")).where(F.col("similarity") >= self.least)
 
     def plan(self, nodes: DataFrame, level: int, entries: DataFrame | None = None) -> DataFrame:
+        """Groups are the connected components of similar pairs. Each round takes the smallest label among neighbours and
+        then the label of that label, so labels settle in a logarithm of rounds; it raises rather than stop early."""
+        from blocktrail.scratch import materialise
+
+        nodes = nodes.withColumn("shard", shard_of())
         pairs = self.similar(entries.join(nodes.select("node_id"), "node_id", "left_semi"))
-        pairs = pairs.join(nodes.select(F.col("node_id").alias("a"), F.struct("zone", "column").alias("sa")), "a").join(nodes.select(F.col("node_id").alias("b"), F.struct("zone", "column").alias("sb")), "b").where("sa = sb")
-        labels = nodes.select("node_id", F.col("node_id").alias("label"))
-        both = pairs.select("a", "b").union(pairs.select("b", "a")).toDF("node_id", "other").cache()
-        for _ in range(32):  # smallest label spreads; manifest-sized
+        place = F.struct(*_GROUP)
+        pairs = pairs.join(nodes.select(F.col("node_id").alias("a"), place.alias("sa")), "a").join(nodes.select(F.col("node_id").alias("b"), place.alias("sb")), "b").where("sa = sb")
+        both = materialise(pairs.select("a", "b").union(pairs.select("b", "a")).toDF("node_id", "other"), "similar")
+        labels = materialise(nodes.select("node_id", F.col("node_id").alias("label")), "labels")
+        for _ in range(200):
             spread = both.join(labels.withColumnRenamed("node_id", "other"), "other").select("node_id", "label")
-            fresh = labels.union(spread).groupBy("node_id").agg(F.min("label").alias("label")).cache()
-            changed = fresh.join(labels.withColumnRenamed("label", "was"), "node_id").where("label <> was").limit(1).count()
+            near = labels.union(spread).groupBy("node_id").agg(F.min("label").alias("near"))
+            jumped = near.join(labels.select(F.col("node_id").alias("near"), F.col("label").alias("far")), "near").select("node_id", F.least("near", "far").alias("label"))
+            fresh = materialise(jumped, "labels")
+            settled = fresh.join(labels.withColumnRenamed("label", "was"), "node_id").where("label <> was").isEmpty()
             labels = fresh
-            if not changed:
+            if settled:
                 break
-        grouped = nodes.join(labels, "node_id").withColumn("grp", F.xxhash64("label")).withColumn("sealed", F.lit(True))
+        else:
+            raise RuntimeError("similar nodes did not settle into groups")
+        grouped = nodes.join(labels, "node_id").withColumn("grp", F.col("label")).withColumn("sealed", F.lit(True))
         return _name(level, grouped)

@@ -118,15 +118,44 @@ def probes_of(spark: SparkSession, found: list[Eq | In], kinds: Mapping[str, T.D
     return spark.createDataFrame(probe_rows(found, kinds), "probe_id int, column string, key string")
 
 
-def answered(p: Predicate, found: list[Eq | In], mask: str = "mask") -> str | None:
-    """Condition on the bits of the probes that named a block; None if the index cannot narrow the predicate. A part of
-    a conjunction that is no probe is left to the residual; one such branch of a disjunction refuses all of it."""
+def answered(p: Predicate, found: list[Eq | In], ids: str = "ids") -> str | None:
+    """Condition on the probes that named a block (an array of their numbers); None if the index cannot narrow the
+    predicate. A part of a conjunction that is no probe is left to the residual; one such branch of a disjunction refuses
+    all of it."""
     if isinstance(p, (Eq, In)):
-        return f"({mask} & {1 << found.index(p)}L) <> 0" if p in found else None
+        return f"array_contains({ids}, {found.index(p)})" if p in found else None
     if isinstance(p, And):
-        parts = [x for x in (answered(q, found, mask) for q in p.parts) if x]
+        parts = [x for x in (answered(q, found, ids) for q in p.parts) if x]
         return " AND ".join(f"({x})" for x in parts) if parts else None
     if isinstance(p, Or):
-        parts = [answered(q, found, mask) for q in p.parts]
+        parts = [answered(q, found, ids) for q in p.parts]
         return " OR ".join(f"({x})" for x in parts) if all(parts) else None
     return None
+
+
+def combined(p: Predicate, found: list[Eq | In], named: Mapping[int, set[int]]) -> set[int] | None:
+    """The same on sets of block numbers per probe."""
+    if isinstance(p, (Eq, In)):
+        return set(named.get(found.index(p), ())) if p in found else None
+    if isinstance(p, (And, Or)):
+        parts = [combined(q, found, named) for q in p.parts]
+        if isinstance(p, And):
+            known = [x for x in parts if x is not None]
+            return set.intersection(*known) if known else None
+        return None if any(x is None for x in parts) else set().union(*parts)
+    return None
+
+
+def values_of(p: Predicate, name: str) -> set | None:
+    """The values that a column must have one of for the predicate to hold; None if the predicate does not say."""
+    if isinstance(p, Eq):
+        return {p.value} if p.name == name else None
+    if isinstance(p, In):
+        return set(p.values) if p.name == name else None
+    if isinstance(p, (And, Or)):
+        parts = [values_of(q, name) for q in p.parts]
+        if isinstance(p, And):
+            known = [x for x in parts if x is not None]
+            return set.intersection(*known) if known else None
+        return None if any(x is None for x in parts) else set().union(*parts)
+    return None

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from blocktrail.operators.chunk import dense_chunks, number_rows
 from blocktrail.plans.access import BlockTable, make_table
 from blocktrail.plans.build import Index, LadderSpec, build_index, grow_ladder
+from blocktrail.scratch import materialise
 
 ROWS_A_BLOCK = 100
 _BUILT: dict[tuple, object] = {}
@@ -53,15 +54,17 @@ def lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     def make() -> DataFrame:
         order = ["l_shipdate", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
-        numbered = number_rows(read(spark, sf_dir, "lineitem"), order)
-        return dense_chunks(numbered, "row_no", ROWS_A_BLOCK).withColumn("vertex", F.concat_ws(":", "l_orderkey", "l_linenumber"))
+        numbered = dense_chunks(number_rows(read(spark, sf_dir, "lineitem"), order), "row_no", ROWS_A_BLOCK)
+        # written in block order, so block numbers prune files and row groups
+        return materialise(numbered, "lineitem").withColumn("vertex", F.concat_ws(":", "l_orderkey", "l_linenumber"))
 
     return once(spark, sf_dir, "lineitem rows", make)
 
 
 def conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
     def make() -> DataFrame:
-        return dense_chunks(number_rows(read(spark, sf_dir, "conversations"), ["conv_id", "turn"]), "row_no", 20).withColumn("turn_of", F.concat_ws(":", "conv_id", "turn"))
+        numbered = dense_chunks(number_rows(read(spark, sf_dir, "conversations"), ["conv_id", "turn"]), "row_no", 20)
+        return materialise(numbered, "conversations").withColumn("turn_of", F.concat_ws(":", "conv_id", "turn"))
 
     return once(spark, sf_dir, "conversation rows", make)
 
@@ -112,14 +115,10 @@ def feed_columns(spark: SparkSession, sf_dir: str) -> list:
 
 def feed_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     from blocktrail.feeds import build_feed_index
-    from blocktrail.scratch import materialise
-
     return once(spark, sf_dir, "feed index", lambda: materialise(build_feed_index(feed_columns(spark, sf_dir)), "feeds"))
 
 
 def day_partitions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from blocktrail.scratch import materialise
-
     def make() -> DataFrame:
         days = read(spark, sf_dir, "events").withColumn("p_day", F.date_format("ts", "yyyy-MM-dd"))
         return materialise(days.repartition("p_day"), "days", ("p_day",))
