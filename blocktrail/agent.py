@@ -8,10 +8,10 @@ from collections.abc import Callable, Mapping
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blocktrail.operators.extract import extract_delimited, extract_json, parse_lines
+from blocktrail.operators.extract import extract_delimited, extract_json, extract_pattern, parse_lines
 from blocktrail.spec import FeedSpec
 
-EXTRACTORS: dict[str, Callable[[DataFrame, FeedSpec], DataFrame]] = {"delimited": extract_delimited, "json": extract_json}
+EXTRACTORS: dict[str, Callable[[DataFrame, FeedSpec], DataFrame]] = {"delimited": extract_delimited, "json": extract_json, "regex": extract_pattern}
 
 
 def register_extractor(name: str, extractor: Callable[[DataFrame, FeedSpec], DataFrame]) -> None:
@@ -50,12 +50,12 @@ def merge_partials(partials: DataFrame, keys: list[str], kinds: Mapping[str, str
     return partials.groupBy(*keys).agg(*[_MERGE[kind](name).alias(name) for name, kind in kinds.items()])
 
 
-def retry(work: Callable[[], object], attempts: int = 3, wait: float = 0.0) -> object:
+def retry(work: Callable[[], object], attempts: int = 3, wait: float = 0.0, only: type[Exception] = Exception) -> object:
     """Send again what failed; the work must be idempotent by its own key."""
     for n in range(1, attempts + 1):
         try:
             return work()
-        except Exception:
+        except only:
             if n == attempts:
                 raise
             time.sleep(wait * n)

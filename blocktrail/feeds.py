@@ -9,16 +9,20 @@ from pyspark.sql import functions as F
 
 from blocktrail.functions.bloom import HASHES, positions
 from blocktrail.functions.keys import encode_column
+from blocktrail.plans.access import BlockTable
+from blocktrail.plans.predicates import In
 
 
 @dataclass(frozen=True)
 class FeedColumn:
-    """A stream, the column in it that holds the value looked for, and its exact local block number."""
+    """A stream, the column in it that holds the value looked for, its exact local block number, and the table whose index
+    leads from values to blocks (without one the stream is scanned)."""
 
     feed: str
     rows: DataFrame
     column: str
     seq: str = "_seq"
+    table: BlockTable | None = None
 
     def keys(self) -> DataFrame:
         kind = self.rows.schema[self.column].dataType
@@ -52,18 +56,31 @@ def candidate_feeds(index: DataFrame, probes: DataFrame, modulus: int = 1 << 20,
 
 
 def feeds_containing(index: DataFrame, columns: list[FeedColumn], values: list) -> DataFrame:
-    """(feed, n, blocks) of the named streams: exact counts, read only where the global index points."""
+    """(feed, n, blocks) of the named streams: exact counts, read only where the global index points, and there only the
+    blocks that the stream's own index names. columns is the caller's catalogue; what is taken to the driver of the
+    candidates is at most its names."""
     spark = index.sparkSession
     probes = spark.createDataFrame([(str(v),) for v in values], "key string")
-    named = {r.feed for r in candidate_feeds(index, probes).select("feed").distinct().limit(100_000).collect()}
+    catalogue = spark.createDataFrame([(c.feed,) for c in columns], "feed string").distinct()
+    named = {r.feed for r in candidate_feeds(index, probes).select("feed").distinct().join(catalogue, "feed", "left_semi").toLocalIterator()}
     out = None
     for c in columns:
         if c.feed in named:
-            rows = c.rows.where(F.col(c.column).isin(*values)).agg(F.count("*").alias("n"), F.count_distinct(c.seq).alias("blocks")).select(F.lit(c.feed).alias("feed"), "n", "blocks")
+            wanted = In(c.column, tuple(values))
+            found = c.table.lookup(wanted, path="index") if c.table is not None and c.column in c.table.kinds else c.rows.where(wanted.column())
+            rows = found.agg(F.count("*").alias("n"), F.count_distinct(c.seq).alias("blocks")).where("n > 0").select(F.lit(c.feed).alias("feed"), "n", "blocks")
             out = rows if out is None else out.unionByName(rows)
     return out if out is not None else spark.createDataFrame([], "feed string, n bigint, blocks bigint")
 
 
+def provenance(specs: list) -> DataFrame:
+    """(src, dst) edges of feed definitions: what a feed reads comes from its source, what it writes goes to its sink."""
+    from pyspark.sql import SparkSession
+
+    edges = {(s.source, s.name) for s in specs if s.source} | {(s.name, s.sink) for s in specs if s.sink}
+    return SparkSession.active().createDataFrame(sorted(edges), "src string, dst string")
+
+
 def closure(edges: DataFrame, most: int = 64) -> DataFrame:
     """Transitive closure of edges(src, dst): paths double in length each round, so a chain takes a logarithm of rounds."""
     from blocktrail.scratch import materialise

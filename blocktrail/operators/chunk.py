@@ -131,14 +131,14 @@ def range_bounds(df: DataFrame, key: str, zones: int, accuracy: int = 10_000, ex
     return df.select(F.percentile_approx(key, [i / zones for i in range(1, zones)], accuracy)).first()[0] or []
 
 
-def number_rows(df: DataFrame, order: list[str], name: str = "row_no") -> DataFrame:
+def number_rows(df: DataFrame, order: list[str], name: str = "row_no", path: str | None = None) -> DataFrame:
     """Arrival numbers 0.. over the whole input in that order, without a window over all rows: range sort, write once,
     then add to each row's place in its partition the rows of the partitions before (one count per partition). Rows that
     are written on as they come stay in that order."""
     from blocktrail.scratch import materialise
 
     laid = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("placed_at", F.monotonically_increasing_id())
-    laid = materialise(laid, "numbered")
+    laid = materialise(laid, "numbered", path=path)
     part = F.shiftrightunsigned("placed_at", 33)
     counts = laid.groupBy(part.alias("part")).agg(F.count("*").alias("n"))
     before = counts.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))

@@ -39,6 +39,15 @@ def extract_regex(df: DataFrame, column: str, patterns: Mapping[str, str]) -> Da
     return df.withColumns({name: F.regexp_extract(column, pattern, 1) for name, pattern in patterns.items()})
 
 
+def extract_pattern(df: DataFrame, spec: FeedSpec, column: str = "value") -> DataFrame:
+    """Declared fields from the groups of the feed's one pattern, in order; a line that does not match, or a group that
+    cannot be cast, gives nulls."""
+    rest = [c for c in df.columns if c != column]
+    hit = F.col(column).rlike(spec.pattern)
+    groups = df.withColumns({f"_g{i}": F.when(hit, F.regexp_extract(column, spec.pattern, i + 1)) for i, _ in enumerate(spec.fields)})
+    return groups.select(*rest, *[F.expr(f"try_cast(_g{i} AS {f.type})").alias(f.name) for i, f in enumerate(spec.fields)])
+
+
 def split_loose(df: DataFrame, column: str, declared: list[str]) -> DataFrame:
     """Undeclared attributes of a JSON object as map _extra; null if it is no object."""
     whole = F.from_json(F.col(column), "map<string,string>")

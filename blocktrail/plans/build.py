@@ -5,6 +5,7 @@ from __future__ import annotations
 import time
 import uuid
 from collections.abc import Iterable, Mapping
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field, replace
 from functools import cached_property
 
@@ -228,7 +229,8 @@ def grow(index: Index, pairs: DataFrame, listed: DataFrame, columns: list[str])
         fresh = shard(fresh, ladder.shard_parts)
         fresh_nodes = shard_nodes(fresh_nodes, fresh, ladder.shard_parts)
     fresh_nodes = hold(fresh_nodes)
-    stats_path = _store_stats(index, pairs, fresh_nodes)
+    side = ThreadPoolExecutor(2)  # small writes that nothing waits for
+    stats_path = side.submit(_store_stats, index, pairs, fresh_nodes)
     none = F.expr("cast(array() as array<string>)")
     open_before = index.waiting.where("level = 0 and not sealed").withColumn("parents", none)
     work = fresh.unionByName(index.read([index.open_segment])) if index.open_segment else fresh
@@ -253,24 +255,29 @@ def grow(index: Index, pairs: DataFrame, listed: DataFrame, columns: list[str])
             nodes = nodes.withColumn("sealed", F.lit(False))
         done(f"leaves, compaction {step + 1}")
     segments = (*index.segments, *([sealed_path] if sealed_path else []))
-    made = nodes.where("sealed")
+    made, below = nodes.where("sealed"), sealed_path
+    old_segments: dict[int, list[str]] = {}
+    for r in index.waiting.where("sealed").select("level", "segment").distinct().collect() if index.waiting_path else []:  # few: a policy bounds what waits
+        old_segments.setdefault(r.level, []).append(r.segment)
     waiting = index.waiting.where("sealed").withColumn("parents", none).unionByName(nodes)
     for level, policy in enumerate(ladder.adds, 1):
         ready = waiting.where((F.col("level") == level - 1) & F.col("sealed"))
         plan = _plan(policy, ready, level, index.read([]))
         plan = hold((plan if ladder.allow_underfull else plan.where("sealed")).withColumn("sealed", F.lit(True)))
-        # only segments that hold a child are read; there are few segments, never one per node
-        children = [r.segment for r in ready.join(plan, "node_id", "left_semi").select("segment").distinct().collect()]
-        if not children:
+        if plan.isEmpty():
             break
+        # only segments that can hold a child are read: the one just written, and those of nodes that waited
+        children = [*([below] if below else []), *old_segments.get(level - 1, ())]
         path = _store(stack_entries(index.read(children).where(F.col("level") == level - 1), plan, level, ladder.hashing, ladder.mode), index.path(f"seg=level{level}"))
         parents = hold(stack_nodes(ready, plan, level, index.read([path]), path))
         waiting = waiting.join(plan.select("node_id"), "node_id", "left_anti").unionByName(parents)
         made = made.unionByName(parents)
-        segments = (*segments, path)
+        segments, below = (*segments, path), path
         done(f"level {level}")
-    manifest = _store_nodes(index, made)
+    manifest = side.submit(_store_nodes, index, made)
     waiting_path = _store_waiting(index, waiting.where((F.col("level") < ladder.levels) | ~F.col("sealed")))
+    manifest, stats_path = manifest.result(), stats_path.result()
+    side.shutdown()
     for path in held:  # all that stays has been written
         Files(spark, path).delete("")
     done("manifest")

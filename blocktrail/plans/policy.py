@@ -24,11 +24,12 @@ def shard_of(node_id: str = "node_id") -> Column:
 
 
 def _name(level: int, grouped: DataFrame) -> DataFrame:
-    """Give each group the id of its column, zone, level, interval and shard. grouped has zone, column, shard, grp."""
-    made = grouped.groupBy(*_GROUP, "grp").agg(F.min("seq_lo").alias("lo"), F.max("seq_hi").alias("hi"), F.min("node_id").alias("one"))
-    base = F.format_string(f"%s/z%d/L{level}/%d-%d/%s", "column", "zone", "lo", "hi", F.substring(F.md5("one"), 1, 6))
-    made = made.withColumn("new_id", F.when(F.col("shard") == "", base).otherwise(F.concat(base, F.lit("#"), "shard")))
-    return grouped.join(made.select(*_GROUP, "grp", "new_id"), [*_GROUP, "grp"]).select("node_id", "new_id", "sealed")
+    """Give each group the id of its column, zone, level, interval and shard. grouped has zone, column, shard, grp; a
+    window holds the nodes of one group."""
+    group = Window.partitionBy(*_GROUP, "grp")
+    base = F.format_string(f"%s/z%d/L{level}/%d-%d/%s", "column", "zone", F.min("seq_lo").over(group), F.max("seq_hi").over(group), F.substring(F.md5(F.min("node_id").over(group)), 1, 6))
+    named = grouped.withColumn("new_id", F.when(F.col("shard") == "", base).otherwise(F.concat(base, F.lit("#"), "shard")))
+    return named.select("node_id", "new_id", "sealed")
 
 
 @dataclass(frozen=True)
@@ -41,8 +42,7 @@ class FanPolicy:
         placed = nodes.select("zone", "column", "node_id", "seq_lo", "seq_hi", shard_of().alias("shard"))
         ranked = running(placed, _GROUP, ["seq_lo", "node_id"], "seq_lo", {"rank_": ("sum", F.lit(1).cast("bigint"))})
         grouped = ranked.withColumn("grp", F.floor((F.col("rank_") - 1) / self.fan))
-        full = grouped.groupBy(*_GROUP, "grp").agg((F.count("*") >= self.fan).alias("sealed"))
-        return _name(level, grouped.join(full, [*_GROUP, "grp"]))
+        return _name(level, grouped.withColumn("sealed", F.count("*").over(Window.partitionBy(*_GROUP, "grp")) >= self.fan))
 
 
 @dataclass(frozen=True)

@@ -20,11 +20,13 @@ _OWN_ROOT: list[str] = []
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The session's spark.checkpoint.dir; one of our own only where it is unset (local runs)."""
+    """The session's spark.checkpoint.dir; one of our own only where it is unset and all runs in this process."""
     sc = spark.sparkContext
     told = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if told:
         return told.rstrip("/")
+    if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     if not _OWN_ROOT:
         _OWN_ROOT.append(tempfile.mkdtemp(prefix="blocktrail-"))
         atexit.register(shutil.rmtree, _OWN_ROOT[0], ignore_errors=True)

@@ -51,54 +51,64 @@ class BlockReader(DataSourceReader):
     # --- planning
 
     def _walk(self, column: str, keys: list[str]) -> set[int]:
-        """Frontier walk for one column: orphans of every level by hashed key, hits down to the leaves."""
+        """Frontier walk for one column: orphans of every level by hashed key, hits down to the leaves. Of the node rows
+        only the column's top level and what waits below it are read."""
         told = json.loads(self.options["index"])
-        parts = [d for p in told["entries"] if (d := _dataset(p)).schema.names]
-        nodes = _dataset(told["nodes"]).to_table(filter=ds.field("column") == column, columns=["node_id", "level", "parents", "children"])
+        parts = [d for p in told["entries"] if "level" in (d := _dataset(p)).schema.names]
         orphans: dict[int, set[str]] = {}
-        children = {}
-        for n, level, parents, down in zip(*(nodes.column(c).to_pylist() for c in ("node_id", "level", "parents", "children"))):
-            children[n] = down
-            if not parents:
-                orphans.setdefault(level, set()).add(n)
+        mine = ds.field("column") == column
+        tops = [_dataset(p).to_table(filter=mine & (ds.field("level") == told["levels"]), columns=["node_id", "level"]) for p in told["manifests"] if "level" in _dataset(p).schema.names]
+        waits = _dataset(told["waiting"]).to_table(filter=mine, columns=["node_id", "level"])
+        for node, level in (r for t in (*tops, waits) for r in zip(*(t.column(c).to_pylist() for c in ("node_id", "level")))):
+            orphans.setdefault(level, set()).add(node)
         hits: dict[str, set[str]] = {}
         out: set[int] = set()
         for level in range(told["levels"], -1, -1):
             by_hash: dict[str, set[str]] = {}
             for k in keys:
                 by_hash.setdefault(hash_text(k, level, told["moduli"], told["family"]), set()).add(k)
-            wanted = (ds.field("column") == column) & (ds.field("level") == level) & ds.field("key").isin(list(by_hash))
-            held = [part.to_table(filter=wanted, columns=["node_id", "key", "ptrs", "children"]) for part in parts if "level" in part.schema.names]
-            below: dict[str, set[str]] = {}
-            for node, key, ptrs, down in (r for t in held for r in zip(*(t.column(c).to_pylist() for c in ("node_id", "key", "ptrs", "children")))):
-                asked = by_hash[key] if node in orphans.get(level, ()) else by_hash[key] & hits.get(node, set())
-                if not asked:
-                    continue
-                if level == 0:
-                    out.update(ptrs)
-                for child in down if told["mode"] == "key" else children.get(node, ()):
-                    below.setdefault(child, set()).update(asked)
-            hits = below
+            wanted = mine & (ds.field("level") == level) & ds.field("key").isin(list(by_hash))
+            held = [part.to_table(filter=wanted, columns=["node_id", "key", "ptrs" if level == 0 else "children"]) for part in parts]
+            rows = [(*r, by_hash[r[1]] if r[0] in orphans.get(level, ()) else by_hash[r[1]] & hits.get(r[0], set())) for t in held for r in zip(*(c.to_pylist() for c in t.columns))]
+            rows = [r for r in rows if r[3]]
+            if level == 0:
+                out.update(s for r in rows for s in r[2])
+                break
+            down = {}
+            if told["mode"] == "set" and rows:
+                ids = ds.field("node_id").isin(sorted({r[0] for r in rows}))
+                for p in told["manifests"]:
+                    t = _dataset(p).to_table(filter=mine & (ds.field("level") == level) & ids, columns=["node_id", "children"])
+                    down |= dict(zip(t.column("node_id").to_pylist(), t.column("children").to_pylist()))
+            hits = {}
+            for node, _, children, asked in rows:
+                for child in down.get(node, children):
+                    hits.setdefault(child, set()).update(asked)
         return out
 
     def partitions(self) -> Sequence[InputPartition]:
-        files = json.loads(self.options["files"])  # path -> [lowest, highest block]
-        tail = set(json.loads(self.options["tail"]))
         kinds = {f.name: f.dataType for f in self.schema_.fields}
         indexed = set(json.loads(self.options["indexed"]))
         seqs: set[int] | None = None
         for column, values in self.wanted:
-            if column in indexed and self.options.get("index"):
+            if column in indexed and column in kinds and self.options.get("index"):
                 keys = [k for v in values if (k := encode_literal(v, kinds[column])) is not None]
-                found = self._walk(column, keys) | tail
+                found = self._walk(column, keys)
                 seqs = found if seqs is None else seqs & found
+        handles = _dataset(self.options["handles"])
         if seqs is None:
-            return [FilePartition(p, None) for p in files]
-        out = []
-        for path, (low, high) in files.items():
-            if own := sorted(s for s in seqs if low <= s <= high):
-                out.append(FilePartition(path, own))
-        return out or [FilePartition("", [])]
+            picked = None
+        else:
+            picked = ds.field("seq").isin(sorted(seqs))
+            if "tail" in self.options:  # committed reads take what the index does not cover
+                parts, offsets = int(self.options["parts"]), {int(p): s for p, s in json.loads(self.options["tail"]).items()}
+                picked = picked | (ds.field("seq") > min(offsets.get(p, -1) for p in range(parts)))
+        files: dict[str, list[int]] = {}
+        rows = handles.to_table(filter=picked, columns=["seq", "uri", "filename"])
+        for seq, uri, names in zip(*(c.to_pylist() for c in rows.columns)):
+            for name in names.split(";"):
+                files.setdefault(f"{uri}/{name}", []).append(seq)
+        return [FilePartition(p, own) for p, own in sorted(files.items())] or [FilePartition("", [])]
 
     def read(self, partition: FilePartition) -> Iterator[pa.RecordBatch]:
         if not partition.path:
@@ -125,32 +135,28 @@ class BlockSource(DataSource):
         return BlockReader(schema, dict(self.options))
 
 
-def feed_options(spark: SparkSession, feed, consistency: str = "committed") -> dict[str, str]:
-    """Everything the reader needs while planning: index files, data files with their block ranges, and the log's tail."""
-    from pyspark.sql import functions as F
-
-    table = feed.table()
-    files = {r.file: [r.low, r.high] for r in feed.located().groupBy("file").agg(F.min("_seq").alias("low"), F.max("_seq").alias("high")).collect()}
-    gen = feed._generation()
-    index = None
-    if gen and gen.get("nodes"):
-        index = {"entries": [*gen["segments"], *([gen["open"]] if gen["open"] else [])], "nodes": gen["nodes"], "levels": gen["levels"], "mode": gen["mode"], "moduli": gen["hashing"]["moduli"], "family": gen["hashing"]["family"]}
-    tail = [r.seq for r in table.tail().collect()] if consistency == "committed" else []  # unindexed blocks, bounded by compaction
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in feed.spec.schema.fields)
-    out = {"schema": fields + ", `_seq` bigint", "files": json.dumps(files), "tail": json.dumps(tail), "indexed": json.dumps([f.name for f in feed.spec.indexed])}
-    return out | ({"index": json.dumps(index)} if index else {})
-
-
-def feed_view(spark: SparkSession, feed, name: str, consistency: str = "committed") -> str:
-    """Register a feed as a temporary view of the data source; SQL on it uses the index without saying so."""
-    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
-    spark.dataSource.register(BlockSource)
-    load(spark, feed, consistency).createOrReplaceTempView(name)
+def feed_options(spark: SparkSession, feed, consistency: str = "committed", columns: list[str] | None = None) -> dict[str, str]:
+    """Everything the reader needs while planning: where the index lies, where the table of the log's handles lies, and up
+    to which block the index reaches."""
+    state = feed._state()
+    kept = [f for f in feed.spec.schema.fields if columns is None or f.name in columns]
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept)
+    out = {"schema": fields + ", `_seq` bigint", "handles": feed.handle_table(), "indexed": json.dumps([f.name for f in feed.spec.indexed]), "parts": str(feed.log.parts)}
+    if state["manifests"]:
+        out["index"] = json.dumps({"entries": [*state["segments"], *([state["open"]] if state["open"] else [])], "manifests": state["manifests"], "waiting": state["waiting"], "levels": state["levels"], "mode": state["mode"], "moduli": state["hashing"]["moduli"], "family": state["hashing"]["family"]})
+    if consistency == "committed":
+        out["tail"] = json.dumps(state["offsets"])
+    return out
+
+
+def feed_view(spark: SparkSession, feed, name: str, consistency: str = "committed", columns: list[str] | None = None) -> str:
+    """Register a feed as a temporary view of the data source; SQL on it uses the index without saying so. columns, if
+    told, are all that the view has and all that its scans decode."""
+    load(spark, feed, consistency, columns).createOrReplaceTempView(name)
     return name
 
 
-def load(spark: SparkSession, feed, consistency: str = "committed") -> DataFrame:
+def load(spark: SparkSession, feed, consistency: str = "committed", columns: list[str] | None = None) -> DataFrame:
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(BlockSource)
-    return spark.read.format("blocktrail").options(**feed_options(spark, feed, consistency)).load()
-
+    return spark.read.format("blocktrail").options(**feed_options(spark, feed, consistency, columns)).load()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from blocktrail.plans.predicates import In
-from blocktrail.sources.feed import Feed
+from blocktrail.sources.feed import CompactionPolicy, Feed
 from blocktrail.sources.plog import ENTRY
 
 
@@ -23,14 +24,15 @@ def start_ingest(source: DataFrame, feed: Feed, order: list[str], checkpoint: st
     return source.writeStream.foreachBatch(take).option("checkpointLocation", checkpoint).trigger(**(trigger or {"availableNow": True})).start()
 
 
-def start_hydration(feed: Feed, checkpoint: str, trigger: dict | None = None, every_blocks: int = 1) -> StreamingQuery:
-    """Follows the log as a stream and takes new blocks into the index once enough have come. The offset that counts is
-    the generation's, so a replay finds nothing new. trigger trades throughput for freshness."""
-    entries = feed.spark.readStream.schema(ENTRY).json(f"{feed.log.files.root}/part=*")
+def start_hydration(feed: Feed, checkpoint: str, trigger: dict | None = None, policy: CompactionPolicy | None = None) -> StreamingQuery:
+    """Follows the log as a stream and takes new blocks into the index when the policy says so (by default at once). The
+    offset that counts is the generation's, so a replay finds nothing new. trigger trades throughput for freshness."""
+    policy, since = policy or CompactionPolicy(every_blocks=1), [time.monotonic()]
+    entries = feed.spark.readStream.schema(ENTRY).json(f"{feed.log.files.root}/part=*/*")
 
     def take(batch: DataFrame, number: int) -> None:
-        if sum(feed.lag().values()) >= every_blocks:
-            feed.hydrate()
+        if feed.maintain(policy, time.monotonic() - since[0]):
+            since[0] = time.monotonic()
 
     return entries.writeStream.foreachBatch(take).option("checkpointLocation", checkpoint).trigger(**(trigger or {"availableNow": True})).start()
 

@@ -51,13 +51,36 @@ class BlockCache:
         self.held.clear()
 
 
-def cache_upper_levels(index, least: int = 2):
-    """The small top levels in memory, for all lookups; the rest stays on disk."""
-    from dataclasses import replace
-
-    out = replace(index)
-    top = index.entries.where(F.col("level") >= least).persist(StorageLevel.MEMORY_AND_DISK)
-    # cached_property keeps what is set here
-    out.__dict__["entries"] = top.unionByName(index.entries.where(F.col("level") < least))
-    out.__dict__["nodes"] = index.nodes.persist(StorageLevel.MEMORY_AND_DISK)
-    return out
+@dataclass
+class IndexCache:
+    """Index levels from `least` up in memory, for all lookups; lower ones stay on disk. A level of one generation is read
+    on its first use and kept; the least recently used goes first."""
+
+    least: int = 1
+    capacity: int = 16
+    hits: int = 0
+    misses: int = 0
+    held: OrderedDict[tuple, DataFrame] = field(default_factory=OrderedDict)
+
+    def level(self, index, level: int) -> DataFrame | None:
+        """The level's entries; None where the cache leaves it to the disk."""
+        if level < self.least:
+            return None
+        key = (level, index.segments, index.open_segment)
+        if key in self.held:
+            self.hits += 1
+            self.held.move_to_end(key)
+        else:
+            self.misses += 1
+            self.held[key] = index.entries.where(F.col("level") == level).persist(StorageLevel.MEMORY_AND_DISK)
+            if len(self.held) > self.capacity:
+                self.held.popitem(last=False)[1].unpersist()
+        return self.held[key]
+
+    def hit_ratio(self) -> float:
+        return self.hits / max(1, self.hits + self.misses)
+
+    def clear(self) -> None:
+        for df in self.held.values():
+            df.unpersist()
+        self.held.clear()
