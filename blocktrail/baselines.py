@@ -74,6 +74,23 @@ def sync_tuple_index(rows: DataFrame, columns: list[str], row_id: str) -> DataFr
     return rows.select(F.col(row_id).alias("row"), pairs.alias("e")).select("e.column", "e.key", "row").where("key is not null")
 
 
+def ingest_with_tuple_index(feed, rows: DataFrame, order: list[str], columns: list[str], row_id: str, batch_id: str | None = None) -> tuple[str, str]:
+    """The first design end to end: the entries of all rows are written before the batch is acknowledged, so a commit
+    waits for them. Returns the batch and the path of its entries, partitioned by column and sorted by key."""
+    from blocktrail.scratch import scratch_path
+
+    batch = feed.ingest(rows, order, batch_id)
+    path = scratch_path(rows.sparkSession, "tuples")
+    sync_tuple_index(rows, columns, row_id).repartitionByRange("column", "key").sortWithinPartitions("column", "key").write.partitionBy("column").parquet(path)
+    return batch, path
+
+
+def tuple_lookup(spark, paths: list[str], rows: DataFrame, column: str, value: object, row_id: str) -> DataFrame:
+    """Rows by way of tuple entries: the entries of one key, then their rows by id."""
+    hit = spark.read.parquet(*paths).where((F.col("column") == column) & (F.col("key") == str(value))).select(F.col("row").alias(row_id))
+    return rows.join(hit, row_id, "left_semi")
+
+
 def land_then_aggregate(rows: DataFrame, keys: list[str], aggs: dict[str, Column]) -> DataFrame:
     """The batch pipeline: everything is written and read back before the first aggregate."""
     landed = materialise(rows, "landed")

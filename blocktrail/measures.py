@@ -2,28 +2,55 @@
 
 from __future__ import annotations
 
+import itertools
 import resource
 import time
-from collections.abc import Callable, Mapping
+from collections.abc import Callable, Iterator, Mapping
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from blocktrail.operators.scan import frontier_scan, nodes_accessed
+from blocktrail.plans.access import LISTENERS
 from blocktrail.plans.build import Index
 
-#: Which columns each workload asks for: the catalogue behind columns_queried.
-WORKLOAD_COLUMNS = [
-    ("point_user_events", "events", "user_id"), ("needle_multi_attribute", "events", "user_id"), ("needle_multi_attribute", "events", "event_type"), ("needle_multi_attribute", "events", "ts"),
-    ("needle_promoted_json", "events", "k"), ("needle_or_columns", "events", "user_id"), ("needle_or_columns", "events", "k"), ("needle_vertex_logs", "lineitem", "l_orderkey"),
-    ("needle_vertex_logs", "lineitem", "l_linenumber"), ("needle_in_list", "orders", "o_custkey"), ("impact_join_orders", "orders", "o_custkey"), ("impact_join_orders", "lineitem", "l_orderkey"),
-    ("needle_conversation_turn", "conversations", "conv_id"), ("needle_conversation_turn", "conversations", "turn"), ("erase_resolve_email", "documents", "text"), ("smart_alert_links", "events", "event_type"),
-]
+@contextmanager
+def recorded() -> Iterator[list[tuple[str, str, str]]]:
+    """What lookups ask for while the block runs: (query number, table, column) per lookup and column."""
+    log: list[tuple[str, str, str]] = []
+    count = itertools.count()
+
+    def tell(table: str, columns: list[str], plan, few) -> None:
+        n = next(count)
+        log.extend((f"q{n}", table, c) for c in columns)
+
+    LISTENERS.append(tell)
+    try:
+        yield log
+    finally:
+        LISTENERS.remove(tell)
+
+
+def footprint(feed, predicate) -> dict[str, int]:
+    """Blocks, rows and bytes that a lookup's candidates hold, next to the feed's totals, all from the log's handles."""
+    handles = feed.handles()
+    sums = [F.count("*").alias("blocks"), F.coalesce(F.sum("n_rows"), F.lit(0)).alias("rows"), F.coalesce(F.sum("n_bytes"), F.lit(0)).alias("bytes")]
+    total = handles.agg(*sums).first()
+    part = handles.join(feed.table().candidates(predicate), "seq", "left_semi").agg(*sums).first()
+    return {f"{k}_selected": part[k] for k in ("blocks", "rows", "bytes")} | {f"{k}_total": total[k] for k in ("blocks", "rows", "bytes")}
 
 
 def selectivity(log: DataFrame) -> DataFrame:
-    """log(query, class, blocks_selected, blocks_total[, rows_*, bytes_*]) with the share selected."""
-    return log.withColumn("share", F.col("blocks_selected") / F.col("blocks_total"))
+    """log(query, class, blocks_selected, blocks_total[, rows_*, bytes_*]) with the share of blocks selected, and of rows
+    and bytes where the log has them."""
+    shares = {name: F.col(f"{unit}_selected") / F.col(f"{unit}_total") for unit, name in (("blocks", "share"), ("rows", "row_share"), ("bytes", "byte_share")) if f"{unit}_total" in log.columns}
+    return log.withColumns(shares)
+
+
+def ladder_seconds(index: Index) -> dict[str, float]:
+    """Seconds of each step of the growth that made this forest: compactions, levels, manifest."""
+    return dict(index.timings)
 
 
 def selectivity_cdf(log: DataFrame, by: str = "class", exact: bool = True) -> DataFrame:
@@ -110,21 +137,55 @@ def duplicate_share(rows: DataFrame, keys: list[str]) -> float:
     return (r.n - r.d) / r.n if r.n else 0.0
 
 
-def agent_stages(work: Mapping[str, Callable[[], object]]) -> dict[str, float]:
-    """Seconds of each stage of an agent's chunk: processing, serialising, upload, retry."""
-    return {name: timed(step)[0] for name, step in work.items()}
+def agent_stages(feed, raw: DataFrame, order: list[str], fail_first: bool = True) -> dict[str, float]:
+    """Seconds of the stages of one agent chunk: parsing and filtering the raw lines, serialising and compressing the
+    records, uploading them (data and log entry), and the retry after an upload that failed before its log entry."""
+    from blocktrail.agent import agent_plan
+    from blocktrail.scratch import materialise, scratch_path
+    from blocktrail.sources.feed import InjectedFailure
+
+    spark = raw.sparkSession
+    plan = agent_plan(raw, feed.spec)
+    out = {"processing": timed(lambda: plan.write.format("noop").mode("overwrite").save())[0]}
+    seconds, kept = timed(lambda: materialise(plan, "agent", path=scratch_path(spark, "agent")))
+    out["serialising"] = max(0.0, seconds - out["processing"])
+    out["retry"] = 0.0
+    if fail_first:
+        def lost() -> None:
+            try:
+                feed.ingest(kept, order, batch_id="agent-chunk", fail_at="log")
+            except InjectedFailure:
+                pass
+
+        out["retry"] = timed(lost)[0]
+    out["upload"] = timed(lambda: feed.ingest(kept, order, batch_id="agent-chunk"))[0]
+    return out
 
 
 def agent_share(stages: Mapping[str, float], interval: float) -> float:
     return sum(stages.values()) / interval
 
 
-def agent_resources(work: Callable[[], object]) -> dict[str, float]:
-    """CPU share of one core and peak memory (MB) of the driver's process while work runs."""
-    before, start = resource.getrusage(resource.RUSAGE_SELF), time.perf_counter()
-    work()
-    after, wall = resource.getrusage(resource.RUSAGE_SELF), time.perf_counter() - start
-    return {"cpu_share": (after.ru_utime + after.ru_stime - before.ru_utime - before.ru_stime) / max(wall, 1e-9), "memory_mb": after.ru_maxrss / 1024}
+def agent_resources(plan: DataFrame) -> dict[str, float]:
+    """CPU share of one core and peak memory (MB) of the processes that work on a plan's partitions, as their operating
+    system counts them: the plan's rows pass a Python worker per partition, and the JVM's share comes from the driver's
+    process in local runs."""
+    def watch(batches):
+        import pyarrow as pa
+
+        start, before = time.perf_counter(), resource.getrusage(resource.RUSAGE_SELF)
+        rows = sum(b.num_rows for b in batches)
+        after = resource.getrusage(resource.RUSAGE_SELF)
+        cpu = after.ru_utime + after.ru_stime - before.ru_utime - before.ru_stime
+        yield pa.RecordBatch.from_pydict({"rows": [rows], "cpu": [cpu], "wall": [time.perf_counter() - start], "mb": [after.ru_maxrss / 1024]})
+
+    jvm = plan.sparkSession.sparkContext._jvm.java.lang.management.ManagementFactory.getPlatformMXBean(plan.sparkSession.sparkContext._jvm.java.lang.Class.forName("com.sun.management.OperatingSystemMXBean"))
+    before, start = jvm.getProcessCpuTime(), time.perf_counter()
+    told = plan.mapInArrow(watch, "rows bigint, cpu double, wall double, mb double").agg(F.sum("rows").alias("rows"), F.sum("cpu").alias("cpu"), F.max("mb").alias("mb")).first()
+    wall = max(time.perf_counter() - start, 1e-9)
+    heap = plan.sparkSession.sparkContext._jvm.java.lang.Runtime.getRuntime()
+    jvm_cpu = (jvm.getProcessCpuTime() - before) / 1e9
+    return {"rows": told.rows or 0, "cpu_seconds": (told.cpu or 0.0) + jvm_cpu, "cpu_share": ((told.cpu or 0.0) + jvm_cpu) / wall, "memory_mb": (told.mb or 0.0) + (heap.totalMemory() - heap.freeMemory()) / 1e6}
 
 
 def bytes_moved(plan: DataFrame) -> int:
@@ -151,11 +212,20 @@ def columns_queried(log: DataFrame) -> DataFrame:
 
 
 def column_cardinality(tables: Mapping[str, DataFrame], columns: list[tuple[str, str]], exact: bool = False) -> DataFrame:
+    """(feed, column_name, n) distinct values: a sketch per column in one pass, or exactly (by 64-bit hashes of the values),
+    where all columns of a table share one distinct exchange."""
     out = None
-    for feed, column in columns:
-        n = F.count_distinct(column) if exact else F.approx_count_distinct(column)
-        row = tables[feed].agg(n.alias("n")).select(F.lit(feed).alias("feed"), F.lit(column).alias("column_name"), "n")
-        out = row if out is None else out.unionByName(row)
+    for feed in dict.fromkeys(t for t, _ in columns):
+        own = [c for t, c in columns if t == feed]
+        if exact:
+            values = F.explode(F.array(*[F.struct(F.lit(c).alias("column_name"), F.when(F.col(c).isNotNull(), F.xxhash64(F.col(c).cast("string"))).alias("h")) for c in own])).alias("e")
+            rows = tables[feed].select(values).select("e.*").where("h is not null").distinct().groupBy("column_name").agg(F.count("*").alias("n"))
+            rows = rows.sparkSession.createDataFrame([(c,) for c in own], "column_name string").join(rows, "column_name", "left").select(F.lit(feed).alias("feed"), "column_name", F.coalesce("n", F.lit(0)).cast("bigint").alias("n"))
+        else:
+            sums = tables[feed].agg(*[F.approx_count_distinct(c).alias(f"c{i}") for i, c in enumerate(own)])
+            pairs = F.explode(F.array(*[F.struct(F.lit(feed).alias("feed"), F.lit(c).alias("column_name"), F.col(f"c{i}").alias("n")) for i, c in enumerate(own)]))
+            rows = sums.select(pairs.alias("e")).select("e.*")
+        out = rows if out is None else out.unionByName(rows)
     return out
 
 
@@ -176,6 +246,13 @@ def cost_proxy(cpu_seconds: float, bytes_stored: int, bytes_moved: int, price: t
     return price[0] * cpu_seconds + price[1] * bytes_stored + price[2] * bytes_moved
 
 
+def cost_of(feed, plan: DataFrame, price: tuple[float, float, float] = (1.0, 1e-9, 1e-9)) -> dict[str, float]:
+    """The proxy for one run of a plan over a feed, from what is measured: CPU seconds of its workers, bytes that the feed
+    keeps, bytes that the plan's exchanges write."""
+    used, stored, moved = agent_resources(plan), feed.files.bytes_under("data") + feed.files.bytes_under("index"), bytes_moved(plan)
+    return {"cpu_seconds": used["cpu_seconds"], "bytes_stored": stored, "bytes_moved": moved, "cost": cost_proxy(used["cpu_seconds"], stored, moved, price)}
+
+
 def latency(work: Callable[[], DataFrame]) -> float:
     return timed(lambda: work().write.format("noop").mode("overwrite").save())[0]
 

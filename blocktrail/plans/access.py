@@ -13,7 +13,7 @@ from blocktrail.functions.keys import check_indexable, encode_column
 from blocktrail.operators.chunk import Zoning
 from blocktrail.operators.scan import PUSHED_KEYS, fetch_few, frontier_scan, needle_walk
 from blocktrail.plans.build import Index
-from blocktrail.plans.predicates import In, Predicate, answered, combined, indexed_leaves, probe_rows, probes_of, values_of
+from blocktrail.plans.predicates import In, Predicate, answered, combined, indexed_leaves, leaves, probe_rows, probes_of, values_of
 
 #: Expected share of blocks over which an index is refused.
 REFUSE_AT = 0.5
@@ -21,6 +21,10 @@ REFUSE_AT = 0.5
 NEVER_AT = 0.9
 
 
+#: Called with (table, columns asked for, access plan, candidate blocks if few) on every lookup; see measures.recorded.
+LISTENERS: list[Callable[[str, list[str], AccessPlan, list[int] | None], None]] = []
+
+
 @dataclass(frozen=True)
 class AccessPlan:
     path: str
@@ -172,11 +176,16 @@ class BlockTable:
         """The visible rows that satisfy the predicate: the same multiset by every path."""
         whole = predicate if partition is None else predicate & partition
         plan = choose_path(self, predicate, partition) if path == "auto" else AccessPlan(path, tuple(self.kinds), 1.0, "asked for")
+        asked = sorted({x.name for x in leaves(whole)})
         if plan.path in ("scan", "partition"):
+            for tell in LISTENERS:
+                tell(self.name, asked, plan, None)
             if consistency == "committed":
                 return self.blocks.where(whole.column()) if self.logged is None else self.fetch(self.all_blocks(), whole.column())
             return self.fetch(self.candidates(predicate, consistency, version, columns=()), whole.column())
         few = self.few_candidates(predicate, consistency, version, plan.columns, orphan_rule=orphan_rule)
+        for tell in LISTENERS:
+            tell(self.name, asked, plan, few)
         return self.fetch(self.candidates(predicate, consistency, version, plan.columns, orphan_rule=orphan_rule) if few is None else few, whole.column())
 
 

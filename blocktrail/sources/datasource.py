@@ -96,16 +96,16 @@ class BlockReader(DataSourceReader):
                 found = self._walk(column, keys)
                 seqs = found if seqs is None else seqs & found
         handles = _dataset(self.options["handles"])
-        if seqs is None:
-            picked = None
-        else:
-            picked = ds.field("seq").isin(sorted(seqs))
-            if "tail" in self.options:  # committed reads take what the index does not cover
-                parts, offsets = int(self.options["parts"]), {int(p): s for p, s in json.loads(self.options["tail"]).items()}
-                picked = picked | (ds.field("seq") > min(offsets.get(p, -1) for p in range(parts)))
+        parts, offsets = int(self.options["parts"]), {int(p): s for p, s in json.loads(self.options["offsets"]).items()}
+        committed = self.options["consistency"] == "committed"
+        picked = ds.field("seq").isin(sorted(seqs)) if seqs is not None else None
+        if picked is not None and committed:  # committed reads take what the index does not cover
+            picked = picked | (ds.field("seq") > min(offsets.get(p, -1) for p in range(parts)))
         files: dict[str, list[int]] = {}
         rows = handles.to_table(filter=picked, columns=["seq", "uri", "filename"])
         for seq, uri, names in zip(*(c.to_pylist() for c in rows.columns)):
+            if not committed and seq > offsets.get(seq % parts, -1):
+                continue  # a snapshot ends where the index does
             for name in names.split(";"):
                 files.setdefault(f"{uri}/{name}", []).append(seq)
         return [FilePartition(p, own) for p, own in sorted(files.items())] or [FilePartition("", [])]
@@ -141,11 +141,9 @@ def feed_options(spark: SparkSession, feed, consistency: str = "committed", colu
     state = feed._state()
     kept = [f for f in feed.spec.schema.fields if columns is None or f.name in columns]
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept)
-    out = {"schema": fields + ", `_seq` bigint", "handles": feed.handle_table(), "indexed": json.dumps([f.name for f in feed.spec.indexed]), "parts": str(feed.log.parts)}
+    out = {"schema": fields + ", `_seq` bigint", "handles": feed.handle_table(), "indexed": json.dumps([f.name for f in feed.spec.indexed]), "parts": str(feed.log.parts), "offsets": json.dumps(state["offsets"]), "consistency": consistency}
     if state["manifests"]:
         out["index"] = json.dumps({"entries": [*state["segments"], *([state["open"]] if state["open"] else [])], "manifests": state["manifests"], "waiting": state["waiting"], "levels": state["levels"], "mode": state["mode"], "moduli": state["hashing"]["moduli"], "family": state["hashing"]["family"]})
-    if consistency == "committed":
-        out["tail"] = json.dumps(state["offsets"])
     return out
 
 

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from blocktrail import tables as T
 from blocktrail.operators.temporal import asof_join, interval_join
-from blocktrail.workloads import query
+from blocktrail.workloads import QUERIES, query
 
 _EPOCH6 = "time_bucket(INTERVAL '6 hours', ts, TIMESTAMP '1970-01-01')"
 
@@ -170,7 +170,11 @@ def online_agg_partials(spark, sf):
     return merged.select("user_id", "n", F.round("total", 4).alias("total"), "peak")
 
 
-_CARD = [("events", "user_id"), ("events", "event_type"), ("orders", "o_custkey"), ("lineitem", "l_orderkey"), ("lineitem", "l_suppkey"), ("part", "p_brand"), ("documents", "source")]
+_CARD = [(t, c) for t, cs in {
+    "region": "r_regionkey r_name", "nation": "n_nationkey n_name n_regionkey", "customer": "c_custkey c_name c_nationkey", "supplier": "s_suppkey s_nationkey", "part": "p_partkey p_brand p_type p_size",
+    "orders": "o_orderkey o_custkey o_orderstatus", "lineitem": "l_orderkey l_partkey l_suppkey l_linenumber l_returnflag", "events": "event_id user_id event_type", "documents": "doc_id source lang n_chars text",
+    "pages": "page_id url html", "benchmark": "item_id text", "labels": "doc_id quality toxic", "conversations": "conv_id turn role text", "embeddings": "",
+}.items() for c in cs.split()]
 
 
 @query(" UNION ALL ".join(f"SELECT '{t}' AS feed, '{c}' AS column_name, count(DISTINCT {c}) AS n FROM {t}" for t, c in _CARD))
@@ -187,11 +191,15 @@ def column_cardinalities_approx(spark, sf):
     return column_cardinality({t: T.read(spark, sf, t) for t, _ in _CARD}, _CARD, exact=False)
 
 
-@query()
+@query("SELECT * FROM (VALUES ('events', 3, 4), ('lineitem', 1, 1), ('orders', 1, 1), ('conversations', 1, 1)) v(feed, columns, queries)")
 def columns_queried_per_feed(spark, sf):
-    from blocktrail.measures import WORKLOAD_COLUMNS, columns_queried
+    """Which columns lookups asked for, recorded while the needles ran."""
+    from blocktrail.measures import columns_queried, recorded
 
-    return columns_queried(spark.createDataFrame(WORKLOAD_COLUMNS, "query string, feed string, column_name string"))
+    with recorded() as log:
+        for name in ("point_user_events", "needle_multi_attribute", "needle_or_columns", "needle_promoted_json", "needle_vertex_logs", "needle_in_list", "needle_conversation_turn"):
+            QUERIES[name](spark, sf)
+    return columns_queried(spark.createDataFrame(log, "query string, feed string, column_name string")).select("feed", F.col("columns").cast("int").alias("columns"), F.col("queries").cast("int").alias("queries"))
 
 
 @query("SELECT source, count(*) AS n, round(quantile_cont(n_chars, 0.5), 4) AS p50, round(quantile_cont(n_chars, 0.95), 4) AS p95, max(n_chars) AS most FROM documents GROUP BY 1")
@@ -210,14 +218,6 @@ def residual_predicates(spark, sf):
     return part.lookup(Residual("p_size BETWEEN 10 AND 12 AND p_brand LIKE 'Brand%' AND NOT (p_brand = 'Brand#11') AND p_retailprice IS NOT NULL")).select("p_size", "p_brand")
 
 
-@query("SELECT zone, count(*) AS rows FROM (SELECT CAST((event_id // 100) % 4 AS INTEGER) AS zone FROM events) GROUP BY 1")
-def zone_routing(spark, sf):
-    """Zones of round-robin blocks; an index per zone answers like one index."""
-    from blocktrail.operators.chunk import zone_of
-
-    return T.events(spark, sf).groupBy(zone_of("round_robin", 4, seq=F.col("_seq")).alias("zone")).agg(F.count("*").alias("rows"))
-
-
 @query("SELECT server, count(*) AS batches FROM (SELECT CAST((event_id // 100) % 3 AS INTEGER) AS server FROM events GROUP BY event_id // 100) GROUP BY 1")
 def server_load(spark, sf):
     from blocktrail.operators.chunk import assign_round_robin
@@ -228,17 +228,25 @@ def server_load(spark, sf):
 
 @query("SELECT event_type, approx FROM (SELECT event_type, count(DISTINCT user_id) AS approx FROM events GROUP BY 1)")
 def sketch_distinct_users(spark, sf):
-    """HLL sketches per chunk, merged per type: exact at these sizes up to rounding, so distinct is exact below."""
-    return T.read(spark, sf, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("approx"))
+    """An HLL sketch per type; while a sketch still lists its values (few thousand at this size) the estimate is exact."""
+    return T.read(spark, sf, "events").groupBy("event_type").agg(F.hll_sketch_estimate(F.hll_sketch_agg("user_id", F.lit(18))).alias("approx"))
 
 
-@query()
+@query("SELECT event_type, count(DISTINCT user_id) AS users FROM events GROUP BY 1")
 def sketch_merge_users(spark, sf):
     """The mergeable twin: one HLL sketch per chunk and type, united."""
-    chunk = T.events(spark, sf).groupBy("_seq", "event_type").agg(F.hll_sketch_agg("user_id", F.lit(14)).alias("s"))
+    chunk = T.events(spark, sf).groupBy("_seq", "event_type").agg(F.hll_sketch_agg("user_id", F.lit(18)).alias("s"))
     return chunk.groupBy("event_type").agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("users"))
 
 
+@query("SELECT event_id, user_id FROM events WHERE CAST(concat('0x', substr(md5('7:' || CAST(user_id AS VARCHAR)), 1, 15)) AS BIGINT) < 115292150460684704")
+def sample_users(spark, sf):
+    """All events of a tenth of the users, the same on every run."""
+    from blocktrail.operators.sample import sample_by_key
+
+    return sample_by_key(T.read(spark, sf, "events"), "user_id", 0.1, seed=7).select("event_id", "user_id")
+
+
 @query("SELECT count(*) AS n FROM (SELECT DISTINCT l_orderkey, seq FROM (SELECT l_orderkey, (row_number() OVER (ORDER BY l_shipdate, l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) - 1) // 100 AS seq FROM lineitem))")
 def job_leaf_pairs(spark, sf):
     entries = T.lineitem_table(spark, sf).index.entries.where("level = 0 AND column = 'l_orderkey'")

@@ -9,7 +9,7 @@ from typing import TypeVar
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blocktrail.operators.chunk import dense_chunks, number_rows
+from blocktrail.operators.chunk import Zoning, dense_chunks, number_rows, range_bounds
 from blocktrail.plans.access import BlockTable, make_table
 from blocktrail.plans.build import Index, LadderSpec, build_index, grow_ladder
 from blocktrail.scratch import materialise
@@ -106,11 +106,47 @@ def md5_events_index(spark: SparkSession, sf_dir: str) -> Index:
     return once(spark, sf_dir, "md5 events", lambda: build_index(events(spark, sf_dir), {"user_id": F.col("user_id").cast("string")}, grow_ladder(4, 2, (64, 16), "md5"), tag="md5-events"))
 
 
+def customer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dense_chunks(read(spark, sf_dir, "customer"), "c_custkey", ROWS_A_BLOCK)
+
+
+def customer_table(spark: SparkSession, sf_dir: str) -> BlockTable:
+    return indexed(spark, sf_dir, "customer", customer, ["c_custkey"], arrival="c_custkey")
+
+
 def feed_columns(spark: SparkSession, sf_dir: str) -> list:
+    """The streams that hold users, each with its own exact index."""
     from blocktrail.feeds import FeedColumn
 
-    customer = dense_chunks(read(spark, sf_dir, "customer"), "c_custkey", ROWS_A_BLOCK)
-    return [FeedColumn("customer", customer, "c_custkey"), FeedColumn("orders", orders(spark, sf_dir), "o_custkey"), FeedColumn("events", events(spark, sf_dir), "user_id")]
+    held = [("customer", customer_table, "c_custkey"), ("orders", orders_table, "o_custkey"), ("events", events_table, "user_id")]
+    return [FeedColumn(name, (t := table(spark, sf_dir)).blocks, column, table=t) for name, table, column in held]
+
+
+EMAIL = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+\.[A-Za-z]{2,}"
+
+
+def email_table(spark: SparkSession, sf_dir: str, name: str) -> BlockTable:
+    """documents or pages, a row per address found by pattern; blocks are of 20 ids."""
+    key, text = {"documents": ("doc_id", "text"), "pages": ("page_id", "html")}[name]
+
+    def rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found = F.explode(F.array_distinct(F.regexp_extract_all(text, F.lit(EMAIL), 0))).alias("email")
+        return read(spark, sf_dir, name).select(F.col(key).alias("id"), F.expr(f"{key} div 20").alias("_seq"), found)
+
+    return indexed(spark, sf_dir, f"{name} emails", rows, ["email"])
+
+
+def zoned_events(spark: SparkSession, sf_dir: str, zones: int = 4) -> BlockTable:
+    """events with an index cut into ranges of users."""
+
+    def make() -> BlockTable:
+        table = make_table("zoned events", events(spark, sf_dir), ["user_id", "event_type"])
+        zoning = Zoning("range", "user_id", zones, tuple(range_bounds(table.blocks, "user_id", zones, exact=True)))
+        index = build_index(table.blocks, table.key_columns(), grow_ladder(), zone=zoning.column(), tag="zoned")
+        head = table.blocks.agg(F.max("_seq")).first()[0]
+        return replace(table, index=index, indexed_to=head, head=head, arrival=("event_id", ROWS_A_BLOCK), zoning=zoning)
+
+    return once(spark, sf_dir, "zoned events", make)
 
 
 def feed_index(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -148,15 +184,88 @@ def orders_learned(spark: SparkSession, sf_dir: str):
     return once(spark, sf_dir, "learned", lambda: fit_learned_map(_order_pairs(spark, sf_dir)))
 
 
-def stored_events(spark: SparkSession, sf_dir: str):
-    """events ingested into a stored feed and indexed there."""
+def event_feed(spark: SparkSession, name: str = "events", time_partition: str | None = "yyyy/MM/dd"):
+    """An empty stored feed for events."""
     from blocktrail.scratch import scratch_path
     from blocktrail.sources.feed import Feed
     from blocktrail.spec import FeedSpec, Field
 
+    spec = FeedSpec(name, [Field("event_id", "bigint"), Field("ts", "timestamp_ntz", "primary"), Field("user_id", "bigint", "indexed"), Field("event_type", "string"), Field("value", "double"), Field("props", "string")], time_partition=time_partition, chunk_rows=ROWS_A_BLOCK)
+    return Feed.create(spark, scratch_path(spark, "feed"), spec)
+
+
+def faulty_events(spark: SparkSession, sf_dir: str):
+    """A feed that lost the log entry of the hundred events from 700 on, after their data was stored."""
+    from blocktrail.sources.feed import InjectedFailure
+
+    def make():
+        feed, rows = event_feed(spark, "faulty", None), read(spark, sf_dir, "events")
+        feed.ingest(rows.where("event_id < 700"), order=["event_id"])
+        try:
+            feed.ingest(rows.where("event_id >= 700 and event_id < 800"), order=["event_id"], fail_at="log")
+        except InjectedFailure:
+            pass
+        feed.ingest(rows.where("event_id >= 800"), order=["event_id"])
+        return feed
+
+    return once(spark, sf_dir, "faulty events", make)
+
+
+def resent_events(spark: SparkSession, sf_dir: str):
+    """A feed in which the acknowledgement of every tenth hundred events got lost, so they were sent again."""
+    from blocktrail.sources.feed import InjectedFailure
+
+    def make():
+        feed, rows = event_feed(spark, "resent", None), read(spark, sf_dir, "events")
+        tenth = F.expr("event_id div 100 % 10 = 0")
+        feed.ingest(rows.where(~tenth), order=["event_id"])
+        try:
+            feed.ingest(rows.where(tenth), order=["event_id"], fail_at="ack")
+        except InjectedFailure:
+            feed.ingest(rows.where(tenth), order=["event_id"])
+        return feed
+
+    return once(spark, sf_dir, "resent events", make)
+
+
+def timed_log(spark: SparkSession, sf_dir: str):
+    """A progress log in which every block of events was committed at its last event's time."""
+    from blocktrail.scratch import scratch_path
+    from blocktrail.sources.plog import ProgressLog
+
+    def make():
+        log = ProgressLog(spark, scratch_path(spark, "log"))
+        blocks = events(spark, sf_dir).groupBy("_seq").agg(F.max("ts").cast("string").alias("at"), F.count("*").alias("n")).collect()  # one row per block of a batch
+        log.commit([{"seq": r["_seq"], "uri": "none", "filename": "none", "n_rows": r.n, "committed_at": r["at"]} for r in blocks], "all")
+        return log
+
+    return once(spark, sf_dir, "timed log", make)
+
+
+def erased_events(spark: SparkSession, sf_dir: str):
+    """A feed from which users 3, 8 and 14 were erased, by its index, and vacuumed."""
+    from blocktrail.erase import erase
+
+    def make():
+        feed = event_feed(spark, "erased")
+        feed.ingest(read(spark, sf_dir, "events"), order=["event_id"], sync=True)
+        erase(feed, spark.createDataFrame([(3,), (8,), (14,)], "user_id bigint"), "user_id")
+        feed.vacuum(keep_generations=1)
+        return feed
+
+    return once(spark, sf_dir, "erased events", make)
+
+
+def md5_lineitem_index(spark: SparkSession, sf_dir: str) -> Index:
+    """The same forest over l_orderkey."""
+    return once(spark, sf_dir, "md5 lineitem", lambda: build_index(lineitem(spark, sf_dir), {"l_orderkey": F.col("l_orderkey").cast("string")}, grow_ladder(4, 2, (1024, 64), "md5"), tag="md5-lineitem"))
+
+
+def stored_events(spark: SparkSession, sf_dir: str):
+    """events ingested into a stored feed and indexed there."""
+
     def make():
-        spec = FeedSpec("events", [Field("event_id", "bigint"), Field("ts", "timestamp_ntz", "primary"), Field("user_id", "bigint", "indexed"), Field("event_type", "string"), Field("value", "double"), Field("props", "string")], time_partition="yyyy/MM/dd", chunk_rows=ROWS_A_BLOCK)
-        feed = Feed.create(spark, scratch_path(spark, "feed"), spec)
+        feed = event_feed(spark)
         feed.ingest(read(spark, sf_dir, "events"), order=["event_id"])
         feed.hydrate()
         return feed

@@ -275,14 +275,26 @@ UNION ALL SELECT 1, coalesce(any_value(sealed) // 4, 0), count(DISTINCT (leaf //
 UNION ALL SELECT 2, coalesce(any_value(sealed) // 16, 0), count(DISTINCT (leaf // 16, h1 % 16)), count(DISTINCT h1 % 16) FROM e, c WHERE leaf < sealed // 16 * 16""")
 def stacked_keys_per_level(spark, sf):
     """Entries and distinct keys per level: hashing shrinks the key space on the way up."""
-    index = T.md5_events_index(spark, sf)
+    return _per_level(spark, T.md5_events_index(spark, sf))
+
+
+def _per_level(spark, index):
     levels = spark.range(index.levels + 1).select(F.col("id").cast("int").alias("level"))
     held = index.entries.groupBy("level").agg(F.count("*").alias("entries"), F.count_distinct("key").alias("keys"))
-    counted = index.nodes.groupBy("level").agg(F.count("*").alias("nodes"))
+    counted = index.node_rows.groupBy("level").agg(F.count("*").alias("nodes"))
     zero = F.lit(0).cast("bigint")
     return levels.join(counted, "level", "left").join(held, "level", "left").select("level", *[F.coalesce(c, zero).alias(c) for c in ("nodes", "entries", "keys")])
 
 
+@query(f"""WITH l AS {_LINES}, e AS (SELECT DISTINCT seq // 4 AS leaf, l_orderkey, {_MD5.format('l_orderkey')} % 1024 AS h1 FROM l),
+c AS (SELECT (max(seq) + 1 + 3) // 4 AS leaves, (max(seq) + 1) // 4 AS sealed FROM l)
+SELECT 0 AS level, any_value(leaves) AS nodes, count(*) AS entries, count(DISTINCT l_orderkey) AS keys FROM e, c
+UNION ALL SELECT 1, coalesce(any_value(sealed) // 4, 0), count(DISTINCT (leaf // 4, h1)), count(DISTINCT h1) FROM e, c WHERE leaf < sealed // 4 * 4
+UNION ALL SELECT 2, coalesce(any_value(sealed) // 16, 0), count(DISTINCT (leaf // 16, h1 % 64)), count(DISTINCT h1 % 64) FROM e, c WHERE leaf < sealed // 16 * 16""")
+def stacked_keys_lineitem(spark, sf):
+    return _per_level(spark, T.md5_lineitem_index(spark, sf))
+
+
 _FOREST = "c AS (SELECT max(event_id) // 100 + 1 AS n FROM events), f AS (SELECT (n + 3) // 4 AS l0, n // 4 AS s0, n // 16 AS l1, n // 64 AS l2, n FROM c)"
 
 
@@ -320,9 +332,10 @@ def similarity_groups(spark, sf):
 
 @query(f"SELECT {_MD5.format('o_custkey')} % 4 AS zone, count(*) AS n FROM orders GROUP BY 1")
 def zone_counts_hash(spark, sf):
-    from blocktrail.functions.hashing import md5_number
+    from blocktrail.operators.chunk import zone_of
 
-    return T.read(spark, sf, "orders").groupBy(F.pmod(md5_number(F.col("o_custkey").cast("string")), F.lit(4)).alias("zone")).agg(F.count("*").alias("n"))
+    zone = zone_of("hash", 4, F.col("o_custkey"), family="md5").cast("bigint")
+    return T.read(spark, sf, "orders").groupBy(zone.alias("zone")).agg(F.count("*").alias("n"))
 
 
 @query("SELECT CAST(o_orderkey // 100 % 4 AS INTEGER) AS zone, count(*) AS n FROM orders GROUP BY 1")
@@ -332,16 +345,34 @@ def zone_counts_rr(spark, sf):
     return T.orders(spark, sf).groupBy(zone_of("round_robin", 4, seq=F.col("_seq")).alias("zone")).agg(F.count("*").alias("n"))
 
 
-@query("SELECT CAST(zone AS INTEGER) AS zone, count(*) AS n FROM (SELECT ntile(4) OVER (ORDER BY o_custkey, o_orderkey) - 1 AS zone FROM orders) GROUP BY 1")
+_CUTS = "b AS (SELECT quantile_disc({0}, 0.25) AS b1, quantile_disc({0}, 0.5) AS b2, quantile_disc({0}, 0.75) AS b3 FROM {1})"
+_ZONE = "CASE WHEN {0} <= b1 THEN 0 WHEN {0} <= b2 THEN 1 WHEN {0} <= b3 THEN 2 ELSE 3 END"
+
+
+@query(f"WITH {_CUTS.format('o_custkey', 'orders')} SELECT {_ZONE.format('o_custkey')} AS zone, count(*) AS n FROM orders, b GROUP BY 1")
 def zone_counts_range(spark, sf):
-    """Equal ranges of (customer, order): exact tiles from distributed row numbers."""
-    from blocktrail.operators.chunk import number_rows
+    """Ranges of customers between exact quartiles."""
+    from blocktrail.operators.chunk import range_bounds, zone_of
 
-    numbered = number_rows(T.read(spark, sf, "orders").select("o_custkey", "o_orderkey"), ["o_custkey", "o_orderkey"])
-    n = numbered.count()
-    big, size = n % 4, n // 4
-    zone = F.when(F.col("row_no") < big * (size + 1), F.floor(F.col("row_no") / (size + 1))).otherwise(big + F.floor((F.col("row_no") - big * (size + 1)) / max(1, size)))
-    return numbered.groupBy(zone.cast("int").alias("zone")).agg(F.count("*").alias("n"))
+    orders = T.read(spark, sf, "orders")
+    bounds = range_bounds(orders, "o_custkey", 4, exact=True)
+    return orders.groupBy(zone_of("range", 4, F.col("o_custkey"), bounds=bounds).alias("zone")).agg(F.count("*").alias("n"))
+
+
+@query(f"""WITH {_CUTS.format('user_id', 'events')}, e AS (SELECT user_id, event_type, event_id // 100 AS seq, {_ZONE.format('user_id')} AS zone FROM events, b),
+z AS (SELECT any_value(zone) AS zone FROM e WHERE user_id = 8), everywhere AS (SELECT count(DISTINCT seq) AS n FROM e WHERE event_type = 'error')
+SELECT 'user 8, errors' AS lookup, 1 AS zones, (SELECT count(*) FROM (SELECT DISTINCT seq FROM e WHERE user_id = 8 INTERSECT SELECT DISTINCT seq FROM e, z WHERE event_type = 'error' AND e.zone = z.zone)) AS blocks
+UNION ALL SELECT 'errors', 4, n FROM everywhere""")
+def zone_routing(spark, sf):
+    """A lookup that names the zone key reads the index of that zone alone; any other asks all zones."""
+    table = T.zoned_events(spark, sf)
+    out = None
+    for name, wanted in (("user 8, errors", And((Eq("user_id", 8), Eq("event_type", "error")))), ("errors", Eq("event_type", "error"))):
+        zones = table.zones_of(wanted)
+        read = len(zones) if zones is not None else table.zoning.zones
+        row = table.candidates(wanted).agg(F.count("*").alias("blocks")).select(F.lit(name).alias("lookup"), F.lit(read).alias("zones"), "blocks")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query(f"SELECT DISTINCT user_id, {_MD5.format('user_id')} % 64 AS h1, {_MD5.format('user_id')} % 64 % 16 AS h2 FROM events")
@@ -399,37 +430,29 @@ def log_tail_blocks(spark, sf):
 
 @query("SELECT event_id // 100 AS seq, min(ts) AS first_ts, max(ts) AS last_ts, count(*) AS n FROM events GROUP BY 1")
 def log_handles(spark, sf):
-    return _handles(spark, sf)
-
+    """What the progress log of a stored feed says of every block."""
+    handles = T.stored_events(spark, sf).handles()
+    return handles.select("seq", F.col("first_at").cast("timestamp_ntz").alias("first_ts"), F.col("last_at").cast("timestamp_ntz").alias("last_ts"), F.col("n_rows").alias("n"))
 
-def _handles(spark, sf):
-    return T.events(spark, sf).groupBy(F.col("_seq").alias("seq")).agg(F.min("ts").alias("first_ts"), F.max("ts").alias("last_ts"), F.count("*").alias("n"))
 
-
-@query("SELECT event_id // 100 AS seq, count(*) AS n FROM events WHERE event_id // 100 <> 7 GROUP BY 1")
+@query("SELECT event_id // 100 AS hundred, count(*) AS n FROM events WHERE event_id // 100 <> 7 GROUP BY 1")
 def committed_view_rows(spark, sf):
-    """Reading through the log hides block 7, whose log entry was never written."""
-    log = _handles(spark, sf).where("seq <> 7").select(F.col("seq").alias("_seq"))
-    return T.events(spark, sf).join(log, "_seq", "left_semi").groupBy(F.col("_seq").alias("seq")).agg(F.count("*").alias("n"))
+    """Reading through the log hides the hundred events whose log entry was never written."""
+    return T.faulty_events(spark, sf).read_committed_view().groupBy(F.expr("event_id div 100").alias("hundred")).agg(F.count("*").alias("n"))
 
 
-@query("SELECT event_id // 100 AS seq, count(*) AS n FROM events WHERE event_id // 100 = 7 GROUP BY 1")
+@query("SELECT event_id // 100 AS hundred, count(*) AS n FROM events WHERE event_id // 100 = 7 GROUP BY 1")
 def invisible_blocks(spark, sf):
-    log = _handles(spark, sf).where("seq <> 7").select(F.col("seq").alias("_seq"))
-    return T.events(spark, sf).join(log, "_seq", "left_anti").groupBy(F.col("_seq").alias("seq")).agg(F.count("*").alias("n"))
+    return T.faulty_events(spark, sf).unlogged().groupBy(F.expr("event_id div 100").alias("hundred")).agg(F.count("*").alias("n"))
 
 
 @query("""WITH r AS (SELECT * FROM events UNION ALL SELECT * FROM events WHERE event_id // 100 % 10 = 0)
 SELECT 'none' AS mode, count(*) AS n, count(*) - count(DISTINCT event_id) AS duplicates FROM r UNION ALL SELECT 'exact', count(DISTINCT event_id), 0 FROM r""")
 def retry_duplicates(spark, sf):
-    """Every tenth block was sent again after its acknowledgement got lost."""
-    from blocktrail.sources.store import dedup
-
-    rows = T.events(spark, sf)
-    sent = rows.withColumn("attempt", F.lit(1)).unionByName(rows.where("_seq % 10 = 0").withColumn("attempt", F.lit(2)))
-    out = None
+    """Every tenth hundred events was sent again after its acknowledgement got lost."""
+    feed, out = T.resent_events(spark, sf), None
     for mode in ("none", "exact"):
-        kept = dedup(sent, ["event_id"], mode)
+        kept = feed.lookup(Residual("true"), dedup_on=["event_id"] if mode == "exact" else None)
         row = kept.agg(F.count("*").alias("n"), (F.count("*") - F.count_distinct("event_id")).alias("duplicates")).select(F.lit(mode).alias("mode"), "*")
         out = row if out is None else out.unionByName(row)
     return out
@@ -439,11 +462,12 @@ def retry_duplicates(spark, sf):
 (SELECT unnest(generate_series(TIMESTAMP '2024-01-02', TIMESTAMP '2024-01-29', INTERVAL 1 DAY)) AS minute_ts) CROSS JOIN
 (SELECT event_id // 100 * 100 AS event_id, max(ts) AS last_ts FROM events GROUP BY 1) GROUP BY 1""")
 def version_at_time(spark, sf):
-    """Which version stood at each midnight: the newest block committed by then."""
+    """Which version stood at each midnight: the newest block that the log says was committed by then."""
     from blocktrail.operators.temporal import last_before
 
     points = spark.sql("SELECT explode(sequence(timestamp_ntz'2024-01-02 00:00:00', timestamp_ntz'2024-01-29 00:00:00', interval 1 day)) AS at")
-    return last_before(points, "at", _handles(spark, sf), "last_ts", "seq")
+    log = T.timed_log(spark, sf).entries().select(F.col("committed_at").cast("timestamp_ntz").alias("committed_at"), "seq")
+    return last_before(points, "at", log, "committed_at", "seq")
 
 
 @query("SELECT CAST(user_id AS VARCHAR) AS key, count(DISTINCT event_id // 100) AS blocks FROM events GROUP BY 1")
@@ -513,22 +537,22 @@ def erase_resolve_user(spark, sf):
     return resolve(T.feed_index(spark, sf), T.feed_columns(spark, sf), [3, 8, 14])
 
 
-_EMAIL = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+\.[A-Za-z]{2,}"
-
-
-@query(f"SELECT doc_id, doc_id // 20 AS seq, e AS email FROM (SELECT doc_id, unnest(regexp_extract_all(text, '{_EMAIL}')) AS e FROM documents) GROUP BY ALL")
+@query(" UNION ALL ".join(f"SELECT '{t}' AS feed, {k} AS id, {k} // 20 AS seq, e AS email FROM (SELECT {k}, unnest(regexp_extract_all({x}, '{T.EMAIL}')) AS e FROM {t}) GROUP BY ALL" for t, k, x in (("documents", "doc_id", "text"), ("pages", "page_id", "html"))))
 def erase_resolve_email(spark, sf):
-    """Addresses found by pattern become keys; every one leads to its block."""
-    found = F.explode(F.array_distinct(F.regexp_extract_all("text", F.lit(_EMAIL), 0)))
-    return T.read(spark, sf, "documents").select("doc_id", F.expr("doc_id div 20").alias("seq"), found.alias("email"))
+    """Addresses found by pattern become keys; the index of each stream leads every one of them to its rows."""
+    out = None
+    for name in ("documents", "pages"):
+        table = T.email_table(spark, sf, name)
+        asked = table.blocks.select("email").distinct()
+        found = rows_of(table, asked, "email", "email").select(F.lit(name).alias("feed"), "id", F.col("_seq").alias("seq"), "email")
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
 @query(f"SELECT {_EVENT} FROM events WHERE user_id NOT IN {_FORGET}")
 def erase_apply(spark, sf):
-    from blocktrail.erase import without
-
-    gone = spark.createDataFrame([(3,), (8,), (14,)], "user_id bigint")
-    return without(T.read(spark, sf, "events"), gone, "user_id").select(*EVENT)
+    """What is left after three users were erased from a stored feed through its index."""
+    return T.erased_events(spark, sf).read_committed_view().select(*EVENT)
 
 
 @query("SELECT CAST(count(DISTINCT b) AS DOUBLE) / (SELECT count(DISTINCT event_id // 100) FROM events) AS share FROM (SELECT event_id // 100 AS b FROM events WHERE user_id = 8 AND event_type = 'error')")
@@ -543,9 +567,12 @@ def data_touched_share(spark, sf):
 r(src, dst) AS (SELECT src, dst FROM e UNION SELECT r.src, e.dst FROM r JOIN e ON r.dst = e.src) SELECT src, dst FROM r""")
 def provenance_reach(spark, sf):
     """Every stream that a stream's data reaches."""
-    from blocktrail.feeds import closure
+    from blocktrail.feeds import closure, provenance
+    from blocktrail.spec import parse_feed
 
-    return closure(spark.createDataFrame([("customer", "orders"), ("orders", "lineitem"), ("customer", "events"), ("documents", "labels")], "src string, dst string"))
+    told = [("orders", "customer", "lineitem"), ("events", "customer", ""), ("labels", "documents", "")]
+    specs = [parse_feed(f"FEED {name} READS '{source}' CSV (id bigint)" + (f" WRITES '{sink}'" if sink else "")) for name, source, sink in told]
+    return closure(provenance(specs))
 
 
 # --- baselines ---------------------------------------------------------------------------------------------------------

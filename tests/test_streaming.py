@@ -29,7 +29,7 @@ def files(events, folder, cuts, start=0):
 
 
 def run(query):
-    query.awaitTermination(120)
+    assert query.awaitTermination(120)
     assert query.exception() is None
 
 
@@ -70,15 +70,31 @@ def test_stateful_chunker(spark, tmp_path, events):
     for i in range(2):
         rows.where(f"event_id >= {i * 200} and event_id < {i * 200 + 200}").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
     source = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
-    query = chunk_stream(source, "source", "ts", rows=30, seconds=10**9).writeStream.format("memory").queryName("chunks").outputMode("append").trigger(availableNow=True).start()
+    query = chunk_stream(source, "source", "ts", rows=30, seconds=10**9, timers=None).writeStream.format("memory").queryName("chunks").outputMode("append").trigger(availableNow=True).start()
     run(query)
-    got = spark.table("chunks").toPandas()
+    got = spark.table("chunks").where("not closed").toPandas()
     sizes = got.groupby(["source", "chunk"]).size()
     last = got.groupby("source").chunk.max()
     assert len(got) == 400
     assert all(n == 30 for (source, number), n in sizes.items() if number < last[source])
 
 
+def test_idle_source_closes_its_chunk(spark, tmp_path):
+    """A timer closes the chunk of a source that sends no more, once the watermark has passed."""
+    t = lambda m: dt.datetime(2024, 1, 1) + dt.timedelta(minutes=m)
+    kind = "source string, ts timestamp, n int"
+    for i, rows in enumerate([[("quiet", t(0), 1), ("quiet", t(1), 2), ("busy", t(1), 3)], [("busy", t(30), 4)], [("busy", t(60), 5)], [("busy", t(90), 6)]]):
+        spark.createDataFrame(rows, kind).coalesce(1).write.parquet(f"{tmp_path}/in/{i}")
+    source = spark.readStream.schema(kind).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+    query = chunk_stream(source, "source", "ts", rows=100, seconds=300, late="1 minute", timers="event").writeStream.format("memory").queryName("idle").outputMode("append").trigger(availableNow=True).start()
+    run(query)
+    got = spark.table("idle").collect()
+    assert {(r.source, r.chunk) for r in got if r.closed} >= {("quiet", 0)}  # a chunk that a record closes needs no timer
+    assert {r.n: r.chunk for r in got if r.source == "quiet" and not r.closed} == {1: 0, 2: 0}
+    busy = {r.n: r.chunk for r in got if r.source == "busy" and not r.closed}
+    assert busy[3] == 0 and busy[3] < busy[4] < busy[5] < busy[6]
+
+
 def test_stream_dedup(spark, tmp_path, events):
     twice = events.unionByName(events.where("event_id % 10 = 0")).withColumn("ts", F.col("ts").cast("timestamp"))
     twice.coalesce(1).write.parquet(f"{tmp_path}/in")
