@@ -124,11 +124,10 @@ def log_rate(log, seconds: float = 2.0) -> dict[str, float]:
 def commit_overhead(feed, df: DataFrame, order: list[str]) -> dict[str, float]:
     """Seconds of the data append alone and of the log append that follows it."""
     cut, _ = feed._chunked(df.select(*[f.name for f in feed.spec.fields]), order)
-    rows = cut.withColumnRenamed("_chunk", "_seq").withColumn("_log_part", F.lit(0))
-    data, handles = timed(lambda: feed.store.append(rows, "overhead"))
     start = feed.log.head() + feed.log.parts
-    shifted = [h | {"seq": start + i * feed.log.parts} for i, h in enumerate(handles)]
-    log, _ = timed(lambda: feed.log.commit(shifted, "overhead"))
+    rows = cut.withColumn("_seq", F.col("_chunk") * feed.log.parts + F.lit(start)).drop("_chunk").withColumn("_log_part", F.lit(0))
+    data, handles = timed(lambda: feed.store.append(rows, "overhead"))
+    log, _ = timed(lambda: feed.log.commit(handles, "overhead"))
     return {"data": data, "log": log}
 
 
@@ -167,9 +166,10 @@ def agent_share(stages: Mapping[str, float], interval: float) -> float:
 
 
 def agent_resources(plan: DataFrame) -> dict[str, float]:
-    """CPU share of one core and peak memory (MB) of the processes that work on a plan's partitions, as their operating
-    system counts them: the plan's rows pass a Python worker per partition, and the JVM's share comes from the driver's
-    process in local runs."""
+    """What the agents that run a plan's partitions use: seconds of their cores (task time over all executors), that as
+    a share of one core, and the CPU seconds and peak memory (MB) of the workers its rows pass, as their operating system
+    counts them."""
+
     def watch(batches):
         import pyarrow as pa
 
@@ -179,13 +179,18 @@ def agent_resources(plan: DataFrame) -> dict[str, float]:
         cpu = after.ru_utime + after.ru_stime - before.ru_utime - before.ru_stime
         yield pa.RecordBatch.from_pydict({"rows": [rows], "cpu": [cpu], "wall": [time.perf_counter() - start], "mb": [after.ru_maxrss / 1024]})
 
-    jvm = plan.sparkSession.sparkContext._jvm.java.lang.management.ManagementFactory.getPlatformMXBean(plan.sparkSession.sparkContext._jvm.java.lang.Class.forName("com.sun.management.OperatingSystemMXBean"))
-    before, start = jvm.getProcessCpuTime(), time.perf_counter()
+    sc = plan.sparkSession.sparkContext._jsc.sc()
+
+    def task_seconds() -> float:
+        sc.listenerBus().waitUntilEmpty()
+        found = sc.statusStore().executorList(False)
+        return sum(found.apply(i).totalDuration() for i in range(found.size())) / 1000
+
+    before, start = task_seconds(), time.perf_counter()
     told = plan.mapInArrow(watch, "rows bigint, cpu double, wall double, mb double").agg(F.sum("rows").alias("rows"), F.sum("cpu").alias("cpu"), F.max("mb").alias("mb")).first()
     wall = max(time.perf_counter() - start, 1e-9)
-    heap = plan.sparkSession.sparkContext._jvm.java.lang.Runtime.getRuntime()
-    jvm_cpu = (jvm.getProcessCpuTime() - before) / 1e9
-    return {"rows": told.rows or 0, "cpu_seconds": (told.cpu or 0.0) + jvm_cpu, "cpu_share": ((told.cpu or 0.0) + jvm_cpu) / wall, "memory_mb": (told.mb or 0.0) + (heap.totalMemory() - heap.freeMemory()) / 1e6}
+    busy = task_seconds() - before
+    return {"rows": told.rows or 0, "worker_cpu_seconds": told.cpu or 0.0, "cpu_seconds": busy, "cpu_share": busy / wall, "memory_mb": told.mb or 0.0}
 
 
 def bytes_moved(plan: DataFrame) -> int:

@@ -148,7 +148,7 @@ class Index:
 
     def describe(self) -> dict:
         """What a generation file needs to name this forest."""
-        return {"segments": list(self.segments), "open": self.open_segment, "manifests": list(self.manifests), "waiting": self.waiting_path, "stats": self.stats_path, "blooms": self.blooms_path, "levels": self.levels, "mode": self.ladder.mode, "hashing": {"moduli": self.ladder.hashing.moduli, "family": self.ladder.hashing.family}}
+        return {"segments": list(self.segments), "open": self.open_segment, "manifests": list(self.manifests), "waiting": self.waiting_path, "stats": self.stats_path, "blooms": self.blooms_path, "timings": [list(t) for t in self.timings], "levels": self.levels, "mode": self.ladder.mode, "hashing": {"moduli": self.ladder.hashing.moduli, "family": self.ladder.hashing.family}}
 
     def paths(self) -> list[str]:
         return [p for p in (*self.segments, self.open_segment, *self.manifests, self.waiting_path, self.stats_path, self.blooms_path) if p]
@@ -156,7 +156,7 @@ class Index:
 
 def index_from(spark: SparkSession, root: str, ladder: LadderSpec, told: dict, cache: object | None = None) -> Index:
     """The forest that a generation file names."""
-    return Index(spark, root, ladder, tuple(told["segments"]), told["open"], tuple(told["manifests"]), told["waiting"], told["stats"], told.get("blooms"), cache)
+    return Index(spark, root, ladder, tuple(told["segments"]), told["open"], tuple(told["manifests"]), told["waiting"], told["stats"], told.get("blooms"), cache, tuple((n, s) for n, s in told.get("timings", ())))
 
 
 def _store(df: DataFrame, path: str) -> str:
