@@ -88,8 +88,8 @@ def test_simhash_links_in_dense_clouds(spark):
         brute[root].add(i)
     assert sorted(map(sorted, groups.values())) == sorted(map(sorted, brute.values()))
     with pytest.raises(ValueError):
-        simhash.ball(3)
-    assert len(simhash.ball(2)) == 65 and len(set(simhash.ball(4))) == 1 + 64 + 64 * 63 // 2
+        simhash.links(signed, 3)
+    assert len(set(simhash.ball(1, 32))) == 33 and len(set(simhash.ball(2, 32))) == 1 + 32 + 32 * 31 // 2
 
 
 def test_simhash_edge_rows(spark):
