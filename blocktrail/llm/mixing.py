@@ -78,10 +78,23 @@ def curriculum_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 
 def mix_digest(docs: DataFrame) -> DataFrame:
-    return curriculum_mix(docs).select(F.col("id").alias("doc_id"), "size", "source_size", "target", "taken")
+    """The contract's columns, and the training position of each copy (null where it is not taken)."""
+    places = [F.get("positions", F.lit(e)).alias(n) for e, n in enumerate(("position", "second_position"))]
+    return curriculum_mix(docs).select(F.col("id").alias("doc_id"), "size", "source_size", "target", "taken", *places)
 
 
-#: DuckDB: the same targets and the same stream order, with one window per source.
+def _edges_sql(schedules: tuple[tuple[float, ...], ...] = SCHEDULES) -> str:
+    """The schedules' integrals at the phase ends, as a DuckDB list of lists by rank."""
+    return "[" + ", ".join("[" + ", ".join(f"{sum(s[:p])!r}e0 / {sum(s)!r}e0" for p in range(len(s) + 1)) + "]" for s in schedules) + "]"
+
+
+def _time_sql(done: str) -> str:
+    """training_time of a share that is done, for a row with `edges`."""
+    phases = len(SCHEDULES[0])
+    return f"(at_ + ({done} - edges[at_ + 1]) / (edges[at_ + 2] - edges[at_ + 1])) / {phases}e0"
+
+
+#: DuckDB: the same targets, the same stream order with one window per source, and the schedules' integrals inverted.
 MIX_SQL = r"""
 WITH rows_ AS (
   SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size,
@@ -99,12 +112,22 @@ levels AS (
     / CAST(sum(weight) OVER (ORDER BY CAST(cap AS DOUBLE) / weight, rank ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS DOUBLE) AS level
   FROM weighed),
 goals AS (
-  SELECT source, source_size, least(CAST(cap AS DOUBLE), CAST(weight AS DOUBLE) * max(level) OVER ()) AS target FROM levels),
+  SELECT source, source_size, EDGES[CAST(rank % PERIOD AS INTEGER) + 1] AS edges, least(CAST(cap AS DOUBLE), CAST(weight AS DOUBLE) * max(level) OVER ()) AS target FROM levels),
 placed AS (
-  SELECT r.doc_id, r.size, g.source_size, g.target, CAST(round(g.target) AS BIGINT) AS goal,
+  SELECT r.doc_id, r.size, g.source_size, g.target, g.edges, CAST(round(g.target) AS BIGINT) AS goal,
          CAST(coalesce(sum(r.size) OVER (PARTITION BY r.source ORDER BY r.turn, r.doc_id, r.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS start
-  FROM rows_ r JOIN goals g ON r.source IS NOT DISTINCT FROM g.source)
+  FROM rows_ r JOIN goals g ON r.source IS NOT DISTINCT FROM g.source),
+read_ AS (
+  SELECT *, least(CAST(start AS DOUBLE) / CAST(greatest(goal, 1) AS DOUBLE), 1e0) AS done1,
+         least(CAST(start + source_size AS DOUBLE) / CAST(greatest(goal, 1) AS DOUBLE), 1e0) AS done2,
+         CAST(goal - start > 0 AS INTEGER) + CAST(goal - start - source_size > 0 AS INTEGER) AS copies
+  FROM placed),
+timed AS (
+  SELECT * EXCLUDE at_, at_ AS at1, TIME1 AS time1 FROM (SELECT *, least(len(list_filter(edges, lambda e: e <= done1)) - 1, LAST_PHASE) AS at_ FROM read_)),
+twice AS (
+  SELECT *, TIME2 AS time2 FROM (SELECT *, least(len(list_filter(edges, lambda e: e <= done2)) - 1, LAST_PHASE) AS at_ FROM timed))
 SELECT doc_id, size, source_size, target,
-       CAST(least(size, greatest(goal - start, 0)) + least(size, greatest(goal - start - source_size, 0)) AS BIGINT) AS taken
-FROM placed
-"""
+       CAST(least(size, greatest(goal - start, 0)) + least(size, greatest(goal - start - source_size, 0)) AS BIGINT) AS taken,
+       CASE WHEN copies >= 1 THEN time1 END AS position, CASE WHEN copies >= 2 THEN time2 END AS second_position
+FROM twice
+""".replace("EDGES", _edges_sql()).replace("PERIOD", str(len(SCHEDULES))).replace("LAST_PHASE", str(len(SCHEDULES[0]) - 1)).replace("TIME1", _time_sql("done1")).replace("TIME2", _time_sql("done2"))

@@ -83,9 +83,10 @@ def test_mix_against_sql_and_limits(spark):
     c.sql(f"CREATE VIEW documents AS SELECT * FROM '{SMALL}/documents.parquet'")
     want = sorted(c.sql(mixing.MIX_SQL).fetchall())
     got = sorted(tuple(r) for r in mixing.mix_digest(table(spark, SMALL, "documents")).collect())
-    assert [r[:3] + r[4:] for r in got] == [r[:3] + r[4:] for r in want]
+    assert [r[:3] + r[4:] for r in got] == [r[:3] + r[4:] for r in want]  # positions too
     assert all(a[3] == pytest.approx(b[3], rel=1e-12) for a, b in zip(got, want))
-    assert all(0 <= taken <= 2 * size for _, size, _, _, taken in got)
+    assert all(0 <= taken <= 2 * size for _, size, _, _, taken, _, _ in got)
+    assert all((r[5] is None) >= (r[6] is None) - 1 and (r[6] is None or r[5] < r[6] <= 1) for r in got) and sum(r[6] is not None for r in got) > 50
 
 
 def test_targets_by_rounds(spark):
