@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 from blocktrail.llm.common import arrow_map, materialise, utf8
 
+#: Tasks over which the documents of one line key meet its count.
+SALTS = 8
 _STRIP = b" \t\n\x0b\x0c\r"
 
 
@@ -48,7 +50,9 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         common = keys.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
     else:
         common = keys.distinct().groupBy("key").agg(F.min("id").alias("low"), F.count("id").alias("n")).where(f"n > {most_docs}")
-    hit = keys.join(common.select("key", "low"), "key")
+    # a line of every document is one key of as many rows: they are spread over SALTS tasks
+    salted = common.select("key", "low", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    hit = keys.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")).join(salted, ["key", "salt"]).drop("salt")
     drops = (hit.where("id <> low") if keep_first else hit).groupBy("id").agg(F.collect_set("key").alias("drop"))
     texts = docs.select(F.col(id_col).cast("bigint").alias("id"), utf8(text_col).alias("t"))
     full = texts.join(drops, "id", "left").select("id", "t", F.coalesce(F.array_join(F.transform("drop", F.hex), ""), F.lit("")).alias("d"))
