@@ -7,6 +7,7 @@ import shutil
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import pyarrow as pa
 from pyspark import cloudpickle
@@ -30,11 +31,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder all executors share: the session's spark.checkpoint.dir, else one of our own (local runs)."""
+    """The folder all executors share: the session's spark.checkpoint.dir; one of our own only where it is unset and all
+    runs in this process."""
     sc = spark.sparkContext
     told = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if told:
         return told.rstrip("/")
+    if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     if not _OWN_ROOT:
         _OWN_ROOT.append(tempfile.mkdtemp(prefix="blocktrail-"))
         atexit.register(shutil.rmtree, _OWN_ROOT[0], ignore_errors=True)
@@ -45,10 +49,40 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write df once to the shared folder and read it back: lineage ends there and any executor can reread it."""
     spark = df.sparkSession
     path = f"{shared_root(spark)}/llm/{tag}-{uuid.uuid4().hex}"
+    for written in _SCOPES:
+        written.append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Open scopes: paths that were written since each began.
+_SCOPES: list[list[str]] = []
+
+
+@contextmanager
+def scratch_scope(spark: SparkSession) -> Iterator[Callable[[DataFrame, str], DataFrame]]:
+    """What operators write aside inside the block goes when it ends; what is handed to the yielded function is written
+    for good. For a caller that has its result and needs the steps no more."""
+    mine: list[str] = []
+    kept: set[str] = set()
+    _SCOPES.append(mine)
+
+    def keep(df: DataFrame, tag: str) -> DataFrame:
+        out = materialise(df, tag)
+        kept.add(mine[-1])
+        return out
+
+    try:
+        yield keep
+    finally:
+        _SCOPES.remove(mine)
+        jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+        for path in mine:
+            if path not in kept:
+                place = jvm.org.apache.hadoop.fs.Path(path)
+                place.getFileSystem(conf).delete(place, True)
+
+
 def utf8(column: Column | str) -> Column:
     """The text's bytes; null counts as empty."""
     c = F.col(column) if isinstance(column, str) else column

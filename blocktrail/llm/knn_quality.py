@@ -39,16 +39,18 @@ def _units(x: np.ndarray) -> np.ndarray:
 
 
 def vote(x: np.ndarray, idf: np.ndarray, axes: np.ndarray, near: np.ndarray, y: np.ndarray, neighbours: int = NEIGHBOURS) -> np.ndarray:
-    """Similarity-weighted share of label 1 among the nearest; ties at the edge fall to the first rows."""
+    """Similarity-weighted share of label 1 among the nearest; of rows tied at the edge the first ones count."""
     prior = float(y.mean()) if len(y) else 0.5
     if not len(y):
         return np.full(len(x), prior)
     cosine = _units((x * idf) @ axes) @ near.T
     k = min(neighbours, len(y))
-    top = np.argpartition(-cosine, k - 1, axis=1)[:, :k]
-    weight = np.clip(np.take_along_axis(cosine, top, axis=1), 0, None) ** 4
+    edge = -np.partition(-cosine, k - 1, axis=1)[:, k - 1 : k]
+    above, tied = cosine > edge, cosine == edge
+    near_enough = above | (tied & (np.cumsum(tied, axis=1) <= k - above.sum(axis=1, keepdims=True)))
+    weight = np.where(near_enough, np.clip(cosine, 0, None), 0) ** 4
     total = weight.sum(axis=1)
-    return np.clip(np.where(total > 1e-9, (weight * y[top]).sum(axis=1) / np.where(total > 1e-9, total, 1), prior), 0, 1)
+    return np.clip(np.where(total > 1e-9, (weight @ y) / np.where(total > 1e-9, total, 1), prior), 0, 1)
 
 
 def score_quality(docs: DataFrame, labels: DataFrame, rows: int = LABELLED_ROWS, id_col: str = "doc_id", text_col: str = "text", predict_at: float = 0.7) -> DataFrame:
@@ -60,7 +62,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, rows: int = LABELLED_ROWS,
     alike; an empty table gives no rows; extra columns are ignored.
     """
     remainder = F.crc32(F.col("id").cast("string").cast("binary")) % 4
-    x, y = labelled_features(docs, labels, rows, usable=remainder != 2)
+    x, y = labelled_features(docs, labels, rows, usable=remainder != 2, id_col=id_col, text_col=text_col)
     idf, axes = fit_space(x)
     near = _units((x * idf) @ axes).astype(np.float32) if len(y) else np.zeros((0, axes.shape[1]), dtype=np.float32)
     shared = docs.sparkSession.sparkContext.broadcast((idf, axes, near, y))

@@ -68,8 +68,8 @@ def fit(x: np.ndarray, y: np.ndarray, ridge: float = 1e-4, folds: int = 3) -> Qu
     return QualityModel(w.astype(np.float32), float(b), float(max(slope, 0.0)), float(shift))
 
 
-def train(docs: DataFrame, labels: DataFrame, rows: int = LABELLED_ROWS) -> QualityModel:
-    return fit(*labelled_features(docs, labels, rows))
+def train(docs: DataFrame, labels: DataFrame, rows: int = LABELLED_ROWS, id_col: str = "doc_id", text_col: str = "text") -> QualityModel:
+    return fit(*labelled_features(docs, labels, rows, id_col=id_col, text_col=text_col))
 
 
 def score_rules(docs: DataFrame, model: QualityModel, id_col: str = "doc_id", text_col: str = "text", keep_at: float = KEEP_AT) -> DataFrame:
@@ -95,20 +95,21 @@ def score_rules(docs: DataFrame, model: QualityModel, id_col: str = "doc_id", te
     return arrow_map(docs.select(F.col(id_col).cast("bigint").alias("id"), utf8(text_col).alias("t")), rows, schema)
 
 
-def keep_good(docs: DataFrame, model: QualityModel, keep_at: float = KEEP_AT) -> DataFrame:
+def keep_good(docs: DataFrame, model: QualityModel, keep_at: float = KEEP_AT, text_col: str = "text") -> DataFrame:
     """docs without the rows whose text the rules reject; all columns, no shuffle."""
     names = docs.columns
-    target = docs.schema
+    at, target = names.index(text_col), docs.schema
 
     def run(batches):
         for big in batches:
             for start in range(0, big.num_rows, 256):
                 batch = big.slice(start, 256)
                 keep = []
-                for text in batch.column(batch.schema.get_field_index("text")).to_pylist():
-                    known = counts((text or "").encode("utf-8", "replace"))
+                for text in batch.column(at).to_pylist():
+                    raw = text if isinstance(text, bytes) else str(text if text is not None else "").encode("utf-8", "replace")
+                    known = counts(raw)
                     failed = known[0]["n_words"] < MIN_WORDS or 100 * known[0]["n_repeat_words"] > MAX_REPEAT_PERCENT * known[0]["n_words"]
-                    keep.append(not failed and bool(model.probability(features((text or "").encode("utf-8", "replace"), known)[None])[0] >= keep_at))
+                    keep.append(not failed and bool(model.probability(features(raw, known)[None])[0] >= keep_at))
                 yield batch.filter(pa.array(keep, pa.bool_()))
 
     return small_batches(docs.select(*[F.col(f"`{c}`") for c in names])).mapInArrow(run, target)
