@@ -29,6 +29,8 @@ BANDS, DEPTH = 20, 8
 SMALL_BUCKET = 8
 #: Texts of one shingle that one call compares; more are dealt into parts, and every two parts meet.
 PART = 1024
+#: Tasks over which the rows of one key meet what is known of it.
+SALTS = 8
 _MULTIPLY = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -70,14 +72,15 @@ def _signatures(docs: DataFrame, width: int) -> DataFrame:
             keys.append(bands(np.unique(np.ascontiguousarray(digests).view(">u8").astype(np.uint64).ravel())).tolist() if len(digests) else [])
         return {"id": batch.column(0), "content": content, "fp": prints, "bands": keys}
 
-    return arrow_map(docs, rows, "id bigint, content binary, fp bigint, bands array<bigint>")
+    return arrow_map(docs.select("id", "t"), rows, "id bigint, content binary, fp bigint, bands array<bigint>")
 
 
 def _bucket_pairs(keys: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(a, b) candidates of keys(id, key): within small buckets everybody, in larger ones everybody with the member that
     shares most buckets, the centre of its copies, and with the first. Also (id) of all members of larger ones."""
     sizes = keys.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-    shared = materialise(keys.join(sizes, "key"), "buckets")
+    salted = sizes.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    shared = materialise(keys.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")).join(salted, ["key", "salt"]).select("id", "key", "n"), "buckets")
     popular = shared.groupBy("id").agg(F.sum("n").alias("met"))
     ranked = shared.where(f"n > {SMALL_BUCKET}").join(popular, "id")
     heads = ranked.groupBy("key").agg(F.max(F.struct("met", "id")).alias("top"), F.min("id").alias("first"))
@@ -165,19 +168,36 @@ def _verified(pairs: DataFrame, bodies: DataFrame, width: int, similarity: float
     return arrow_map(sided, verify, "u bigint, v bigint", 64)
 
 
-def near_copy_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
-    """(id, leader) of every document that has a copy: leader is the smallest id of its group.
+def _content(text: bytes) -> bytes:
+    """What equal texts have in common: their words, A-Z lower-cased."""
+    return xxhash.xxh3_128_digest(b" ".join(text.lower().split()))
 
-    A group joins texts of equal words (A-Z lower-cased) and, over verified candidates, texts whose sets of word shingles
-    have that Jaccard similarity or more; texts without words are copies of one another; null counts as empty; rows that
-    repeat an id count once; a null id is in no group; an empty table gives no rows; extra columns are ignored.
+
+def _bodies(texts: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(id, t): one text for each number of wanted(id, first, content), read where its first document is."""
+    def rows(batch: pa.RecordBatch) -> dict:
+        return {"first": batch.column(0), "content": [_content(t) for t in batch.column(1).to_pylist()], "t": batch.column(1)}
+
+    near = texts.join(wanted.select(F.col("first").alias("id")).distinct(), "id", "left_semi")
+    held = arrow_map(near.select("id", "t"), rows, "first bigint, content binary, t binary")
+    return held.join(wanted, ["first", "content"]).dropDuplicates(["id"]).select("id", "t")
+
+
+def _grouped(docs: DataFrame, id_col: str, text_col: str, width: int, similarity: float) -> DataFrame:
+    """(id, content, leader, leading): for every distinct (id, content) of a group of copies the group's smallest id, and
+    the content of the one text that stands for the group.
+
+    The texts that are compared are the distinct contents, numbered in the order of (smallest id, content): rows that
+    repeat an id with another text are texts of their own.
     """
     texts = docs.select(F.col(id_col).cast("bigint").alias("id"), utf8(text_col).alias("t")).where("id is not null")
     signed = materialise(_signatures(texts, width), "signatures")
     firsts = signed.groupBy("content").agg(F.min("id").alias("first"))
+    order = ["first", "content"]
+    numbered = materialise(firsts.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("number", F.monotonically_increasing_id()), "contents")
     # the join keys hold the id, so a large group of equal texts is no hot key
-    alone = signed.join(firsts.select("content", F.col("first").alias("id")), ["content", "id"]).dropDuplicates(["content", "id"]).where(F.size("bands") > 0)
-    alone = materialise(alone, "distinct")
+    alone = signed.withColumnRenamed("id", "first").join(numbered, order).dropDuplicates(order).where(F.size("bands") > 0)
+    alone = materialise(alone.select(F.col("number").alias("id"), "first", "content", "fp", "bands"), "distinct")
     prints = alone.groupBy("fp").agg(F.min("id").alias("first"))
     near = links(prints.select("fp")).join(prints.select(F.col("fp").alias("u"), F.col("first").alias("a")), "u").join(prints.select(F.col("fp").alias("v"), F.col("first").alias("b")), "v")
     same = alone.select("id", "fp").join(prints, "fp").where("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"))
@@ -185,7 +205,7 @@ def near_copy_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     pairs = near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).unionByName(same.select("a", "b")).unionByName(banded).distinct()
     pairs = materialise(pairs, "pairs")
     kept = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-    bodies = materialise(texts.join(kept, "id", "left_semi").dropDuplicates(["id"]), "bodies")
+    bodies = materialise(_bodies(texts, alone.select("id", "first", "content").join(kept, "id", "left_semi")), "bodies")
     found = components(_verified(pairs, bodies, width, similarity))
     # every member of a large bucket has met its heads, so its text is among the bodies
     crowd = bodies.join(crowded, "id", "left_semi").join(found.select(F.col("node").alias("id"), "root"), "id", "left").select("id", "t", F.coalesce("root", "id").alias("grp"))
@@ -195,17 +215,49 @@ def near_copy_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     rest = rest.join(ends.select(F.col("n").alias("u"), F.col("root").alias("ru")), "u", "left").join(ends.select(F.col("n").alias("v"), F.col("root").alias("rv")), "v", "left")
     rest = components(rest.select(F.coalesce("ru", "u").alias("u"), F.coalesce("rv", "v").alias("v")))
     found = found.unionByName(rest.select("node", F.col("node").alias("root"))).groupBy("node").agg(F.min("root").alias("via"))
-    found = found.join(rest.select(F.col("node").alias("via"), "root"), "via", "left").select("node", F.coalesce("root", "via").alias("root"))
-    groups = firsts.join(found.select(F.col("node").alias("first"), F.col("root").alias("leader")), "first", "left")
-    groups = groups.select("content", "first", F.coalesce("leader", "first").alias("leader"))
-    placed = signed.select("id", "content").join(groups, "content")
-    return placed.where("id <> leader or first <> leader").select("id", "leader").distinct()
+    found = found.join(rest.select(F.col("node").alias("via"), "root"), "via", "left").select(F.col("node").alias("number"), F.coalesce("root", "via").alias("root"))
+    # the smallest number of a group has its smallest id
+    led = numbered.join(found, "number", "left").select("first", "content", F.coalesce("root", "number").alias("number"))
+    heads = numbered.select("number", F.col("first").alias("leader"), F.col("content").alias("leading"))
+    groups = led.join(heads, "number").select("content", "first", "leader", "leading")
+    # one content may be that of a third of all rows: they are spread over SALTS tasks
+    salted = groups.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    placed = signed.select("id", "content").withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")).join(salted, ["content", "salt"])
+    return placed.select("id", "content", "leader", "leading").distinct()
+
+
+def near_copy_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
+    """(id, leader) of every document that has a copy: leader is the smallest id of its group.
+
+    A group joins texts of equal words (A-Z lower-cased) and, over verified candidates, texts whose sets of word shingles
+    have that Jaccard similarity or more; texts without words are copies of one another; null counts as empty; rows that
+    repeat an id and its text count once, and with another text they are documents of their own, which may lie in other
+    groups; a null id is in no group; an empty table gives no rows; extra columns are ignored.
+    """
+    placed = materialise(_grouped(docs, id_col, text_col, width, similarity), "groups")
+    copies = placed.groupBy("leader", "leading").agg(F.count("*").alias("n")).where("n > 1").select("leader", "leading")
+    return placed.join(copies, ["leader", "leading"], "left_semi").select("id", "leader").distinct()
 
 
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
-    """docs without the documents that follow another of their group; of rows that repeat an id one stays; all columns."""
-    groups = near_copy_groups(docs, id_col, text_col, width, similarity)
-    later = groups.where("id <> leader").select(F.col("id").alias(id_col))
-    rest = docs.join(later, id_col, "left_anti")
-    named, unnamed = rest.where(F.col(id_col).isNotNull()).dropDuplicates([id_col]), rest.where(F.col(id_col).isNull())
-    return named.unionByName(unnamed)
+    """docs without the documents that follow another of their group, with all columns: of each group the row of the
+    smallest id stays (of several texts under that id, the one whose hash is smallest), rows that repeat id and text once.
+    Rows with a null id stay."""
+    placed = _grouped(docs, id_col, text_col, width, similarity)
+    gone = materialise(placed.where((F.col("id") != F.col("leader")) | (F.col("content") != F.col("leading"))).select("id", "content"), "copies")
+    # rows of an id that has other texts or repetitions are told apart by their text
+    many = materialise(docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).cast("bigint").alias("id")).agg(F.count("*").alias("n")).where("n > 1").select("id"), "repeated")
+    plain = docs.join(gone.join(many, "id", "left_anti").select(F.col("id").alias(id_col)), id_col, "left_anti")
+    plain = plain.join(many.withColumnRenamed("id", id_col), id_col, "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    if many.isEmpty():
+        return plain
+    told = docs.join(many.withColumnRenamed("id", id_col), id_col, "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
+
+    def rows(batch: pa.RecordBatch) -> dict:
+        return {"id": batch.column(0), "raw": batch.column(1), "content": [_content(t) for t in batch.column(2).to_pylist()]}
+
+    keyed = told.select(F.col(id_col).cast("bigint").alias("id"), F.xxhash64(utf8(text_col)).alias("raw"), utf8(text_col).alias("t"))
+    keys = materialise(arrow_map(keyed, rows, "id bigint, raw bigint, content binary"), "repeated-keys")
+    bare = keys.join(gone, ["id", "content"], "left_anti").groupBy("id", "content").agg(F.min("raw").alias("raw"))
+    marked = told.withColumn("raw_hash_", F.xxhash64(utf8(text_col))).join(bare.select(F.col("id").alias("id_"), F.col("raw").alias("raw_")), (F.col(id_col) == F.col("id_")) & (F.col("raw_hash_") == F.col("raw_")), "left_semi")
+    return plain.unionByName(marked.dropDuplicates([id_col, "raw_hash_"]).select(*[F.col(f"`{c}`") for c in docs.columns]))
