@@ -154,14 +154,15 @@ def _verified(pairs: DataFrame, bodies: DataFrame, width: int, similarity: float
     def verify(batch: pa.RecordBatch) -> dict:
         ok, seen = [], {}
 
-        def of(i: int, text: bytes) -> set:
+        def of(i: int, text: bytes) -> np.ndarray:
             if i not in seen:
-                seen[i] = set(shingles(text.lower().split(), width))
+                seen[i] = np.unique(hashes(shingles(text.lower().split(), width)).view(">u8").astype(np.uint64).ravel())
             return seen[i]
 
-        for a, b, s, t in zip(*(c.to_pylist() for c in batch.columns)):
+        for k in range(batch.num_rows):  # one pair's texts at a time are Python objects
+            a, b, s, t = (c[k].as_py() for c in batch.columns)
             x, y = of(a, s), of(b, t)
-            both = len(x & y)
+            both = len(np.intersect1d(x, y, assume_unique=True))
             ok.append(both >= similarity * (len(x) + len(y) - both))
         return {"u": batch.column(0).filter(pa.array(ok, pa.bool_())), "v": batch.column(1).filter(pa.array(ok, pa.bool_()))}
 
