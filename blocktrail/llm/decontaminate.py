@@ -24,8 +24,8 @@ from blocktrail.llm.common import arrow_map, small_batches, utf8
 WIDTH, SIMILARITY = 5, 0.8
 #: Differing bits of 64 within which items are looked up: 3.5 standard deviations over the mean at similarity 0.8.
 RADIUS, BLOCKS = 20, 8
-#: Text bytes of the benchmark that one broadcast index may hold; a larger benchmark is matched in several passes.
-INDEX_BYTES = 16 << 20
+#: Bytes that one broadcast index may take (see item_bytes); a larger benchmark is matched in several passes.
+INDEX_BYTES = 64 << 20
 _EDGES = b".,;:!?\"'()[]{}*#&%$|<>-_=+~`/\\"
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
@@ -85,7 +85,8 @@ def block_balls(radius: int, blocks: int = BLOCKS) -> list[int]:
 
 @dataclass
 class ItemIndex:
-    """Items of one size (in shingles): fingerprints as 8 bytes, and per block and byte value the items within its ball."""
+    """Items of one size (in shingles): fingerprints as 8 bytes, and per block and byte value the items within its ball, a
+    bit each."""
 
     ids: list[int]
     counts: list[Counter]
@@ -102,14 +103,14 @@ class ItemIndex:
                 for flips in combinations(range(8), n):
                     mask = sum(1 << f for f in flips)
                     tables[b, prints[:, b] ^ mask, np.arange(len(ids))] = True
-        return cls(ids, [Counter(c.tolist()) for c in codes], prints, tables)
+        return cls(ids, [Counter(c.tolist()) for c in codes], prints, np.packbits(tables, axis=2))
 
     def near(self, prints: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
         """(window, item) pairs within the radius."""
-        met = np.zeros((len(prints), len(self.ids)), dtype=bool)
-        for b in range(BLOCKS):
+        met = self.tables[0, prints[:, 0]]
+        for b in range(1, BLOCKS):
             met |= self.tables[b, prints[:, b]]
-        w, i = np.nonzero(met)
+        w, i = np.nonzero(np.unpackbits(met, axis=1, count=len(self.ids)))
         ok = np.bitwise_count(prints[w] ^ self.prints[i]).sum(axis=1) <= radius
         return w[ok], i[ok]
 
@@ -186,27 +187,36 @@ def _stretches(edges: np.ndarray, most: int = 4096) -> Iterator[tuple[int, int]]
         yield from ((x, min(end, x + most - 1)) for x in range(at, end + 1, most))
 
 
+def item_bytes(text: bytes) -> int:
+    """What an item takes in the broadcast index, at most: a word has two bytes of text and each shingle a code, a counted
+    entry and its number; a table byte per block and byte value where it shares no byte with seven others; identifiers and
+    objects."""
+    return (len(text) // 2 + 1) * (8 + 24) + BLOCKS * 256 + 256
+
+
 def _passes(benchmark: DataFrame, id_col: str, text_col: str, limit: int) -> Iterator[list[tuple[int, bytes]]]:
-    """Items in runs of at most `limit` bytes (one item at least); the driver holds one run at a time."""
+    """Items in runs whose index takes at most `limit` bytes (one item at least); the driver holds one run at a time."""
     run, held = [], 0
     for row in benchmark.select(F.col(id_col).cast("bigint").alias("i"), utf8(text_col).alias("t")).where("i is not null").toLocalIterator():
-        if run and held + len(row.t) > limit:
+        size = item_bytes(row.t)
+        if run and held + size > limit:
             yield run
             run, held = [], 0
         run.append((row.i, bytes(row.t)))
-        held += len(row.t)
+        held += size
     yield run
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, similarity: float = SIMILARITY, radius: int = RADIUS, index_bytes: int = INDEX_BYTES) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, similarity: float = SIMILARITY, radius: int = RADIUS, index_bytes: int = INDEX_BYTES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, item_id, similarity, first_word, words): each document with each benchmark item that one of its windows
     holds at that weighted Jaccard similarity or more, with the best window.
 
-    A window has as many shingles as the item; of a text that is shorter the whole is taken. Null texts and items without
+    A window has as many shingles as the item; of a text that is shorter the whole is taken. Of equally similar windows
+    the first one is told. Null texts and items without
     words match nothing; repeated document rows give repeated rows; empty tables give none; extra columns are ignored.
     Documents are independent: no shuffle. The benchmark goes out in broadcasts of bounded size, one pass for each.
     """
-    texts = docs.select(F.col("doc_id").cast("bigint").alias("id"), utf8("text").alias("t"))
+    texts = docs.select(F.col(id_col).cast("bigint").alias("id"), utf8(text_col).alias("t"))
     out = None
     for run in _passes(benchmark, "item_id", "text", index_bytes):
         shared = docs.sparkSession.sparkContext.broadcast(Benchmark.of(run, width, similarity, radius))
@@ -222,8 +232,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, simi
     return out
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, similarity: float = SIMILARITY, radius: int = RADIUS, index_bytes: int = INDEX_BYTES) -> DataFrame:
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, similarity: float = SIMILARITY, radius: int = RADIUS, index_bytes: int = INDEX_BYTES, text_col: str = "text") -> DataFrame:
     """docs without the rows that hold a benchmark item; all columns, no shuffle."""
+    at = docs.columns.index(text_col)
     for run in _passes(benchmark, "item_id", "text", index_bytes):
         shared = docs.sparkSession.sparkContext.broadcast(Benchmark.of(run, width, similarity, radius))
 
@@ -232,8 +243,8 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH,
             for big in batches:
                 for start in range(0, big.num_rows, 256):
                     batch = big.slice(start, 256)
-                    texts = batch.column(batch.schema.get_field_index("text")).to_pylist()
-                    yield batch.filter(pa.array([not shared.value.hits((t or "").encode("utf-8", "replace"), cache) for t in texts], pa.bool_()))
+                    texts = ((t if isinstance(t, bytes) else str(t if t is not None else "").encode("utf-8", "replace")) for t in batch.column(at).to_pylist())
+                    yield batch.filter(pa.array([not shared.value.hits(t, cache) for t in texts], pa.bool_()))
 
         docs = small_batches(docs).mapInArrow(clean, docs.schema)
     return docs
