@@ -122,7 +122,10 @@ def rare_pairs(texts: DataFrame, width: int, similarity: float) -> DataFrame:
     sizes = placed.groupBy("code").agg(F.count("*").alias("m"), F.min("grp").alias("low"), F.max("grp").alias("high")).where("low <> high")
     met = placed.join(sizes.select("code", F.ceil(F.col("m") / PART).cast("int").alias("parts")), "code")
     met = met.withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    cells = met.groupBy("code", F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j")).agg(F.collect_list(F.struct("id", "grp", "n", "at", F.col("part").cast("bigint").alias("part"))).alias("texts"))  # at most two parts
+    # dealt by cell, not by code: the parts of one code that many texts hold go to as many tasks
+    met = met.withColumn("i", F.least("part", "other")).withColumn("j", F.greatest("part", "other"))
+    met = met.repartition(int(met.sparkSession.conf.get("spark.sql.shuffle.partitions")), "code", "i", "j")
+    cells = met.groupBy("code", "i", "j").agg(F.collect_list(F.struct("id", "grp", "n", "at", F.col("part").cast("bigint").alias("part"))).alias("texts"))  # at most two parts
 
     def meet(batch: pa.RecordBatch) -> dict:
         held = batch.column(2)
