@@ -23,9 +23,7 @@ HEADLINE = [
     "impact_join_orders", "impact_by_nation_rollup", "selectivity_cdf", "job_selectivity_lineitem", "committed_vs_snapshot", "find_feeds_with_user", "erase_resolve_user", "baseline_full_scan", "baseline_partition_scan",
     "baseline_primary_sorted", "baseline_sorted_tree", "asof_last_error", "session_window_users",
 ]
-BUILDS = {"build_events": tables.events_table, "build_orders": tables.orders_table, "build_lineitem": tables.lineitem_table, "build_stored_events": tables.stored_events, "build_sorted_tree": tables.orders_tree}
-#: Made once before the workloads that need them, and reported in the detail alone: they are no build of round 1's list.
-PREPARED = {"customer": tables.customer_table, "event_hours": lambda s, d: tables.indexed(s, d, "event hours", tables.event_hours, ["user_id"]), "events_to_80_percent": lambda s, d: tables.events_table(s, d, upto=0.8), "feed_index": tables.feed_index}
+BUILDS = {"build_events": tables.events_table, "build_orders": tables.orders_table, "build_lineitem": tables.lineitem_table, "build_customer": tables.customer_table, "build_stored_events": tables.stored_events, "build_sorted_tree": tables.orders_tree}
 
 
 def run(work) -> float:

@@ -165,10 +165,16 @@ def agent_share(stages: Mapping[str, float], interval: float) -> float:
     return sum(stages.values()) / interval
 
 
-def agent_resources(plan: DataFrame) -> dict[str, float]:
+def agent_resources(plan: DataFrame | Callable[[], object]) -> dict[str, float]:
     """What the agents that run a plan's partitions use: seconds of their cores (task time over all executors), that as
     a share of one core, and the CPU seconds and peak memory (MB) of the workers its rows pass, as their operating system
-    counts them."""
+    counts them. Work that is no plan is measured in the driver's process."""
+    if callable(plan):
+        usage, start = resource.getrusage(resource.RUSAGE_SELF), time.perf_counter()
+        plan()
+        after, wall = resource.getrusage(resource.RUSAGE_SELF), max(time.perf_counter() - start, 1e-9)
+        busy = after.ru_utime + after.ru_stime - usage.ru_utime - usage.ru_stime
+        return {"cpu_seconds": busy, "cpu_share": busy / wall, "memory_mb": after.ru_maxrss / 1024}
 
     def watch(batches):
         import pyarrow as pa
