@@ -56,7 +56,9 @@ def detail(spark) -> dict:
 def main() -> None:
     spark = local_session(int(os.environ.get("BENCH_CPUS", "8")), 8, **{"spark.driver.memory": "8g"})
     spark.sparkContext.setLogLevel("ERROR")
-    spark.range(1000).selectExpr("sum(id)").collect()  # warm up
+    # warm up: the JVM, and a Python worker on every core
+    spark.range(1000).selectExpr("sum(id)").collect()
+    spark.range(64).repartition(8).mapInArrow(lambda batches: batches, "id bigint").count()
     times = {name: run(lambda: make(spark, SF_DIR)) for name, make in BUILDS.items()}
     for name in HEADLINE:
         times[name] = run(lambda: workloads.QUERIES[name](spark, SF_DIR).write.format("noop").mode("overwrite").save())
