@@ -182,12 +182,14 @@ def frontier_scan(index: Index, probes: DataFrame, version: int | None = None, s
     is read once: its entries meet the probes by (column, hashed key), and stay where the node is an orphan or was hit
     from above; hits carry their children along. With a version, nodes that begin after it are skipped and pointers past
     it are cut: nodes that reach over the version still give what lies before it. stop_level ends the descent there:
-    orphans at or above it go straight to their leaves, as do those that the cost rule refuses. from_level exists to show
-    what a walk that leaves out lower orphans loses. columns, zones and (few) keys, where the caller knows them, go to
-    the reader.
+    orphans at or above it go straight to their leaves, as do those that the cost rule refuses; one that sends every orphan
+    there leaves the leaf level alone to read. from_level exists to show what a walk that leaves out lower orphans loses.
+    columns, zones and (few) keys, where the caller knows them, go to the reader.
     """
     if orphan_rule not in ("visit", "cost"):
         raise ValueError("probes of a DataFrame are walked by the rules visit or cost")
+    if stop_level is not None and stop_level <= 1 and from_level == 0:
+        return _leaf_hits(index, probes, version, zones, columns, keys)
     free_ids = index.orphans().select("node_id", "column", "level", "zone", "seq_lo", "n_keys", F.size("children").alias("n"), "leaf_ids")
     if columns is not None:
         free_ids = free_ids.where(F.col("column").isin(*columns))
@@ -234,6 +236,16 @@ def frontier_scan(index: Index, probes: DataFrame, version: int | None = None, s
     raise AssertionError("unreachable")
 
 
+def _leaf_hits(index: Index, probes: DataFrame, version: int | None, zones: list[int] | None, columns: Iterable[str] | None, keys: Iterable[str] | None) -> DataFrame:
+    """The walk that opens every leaf: each is an orphan or lies under one, so the probes meet the leaf level as it is."""
+    here = index.at_level(0, columns, zones)
+    if keys is not None:
+        here = here.where(F.col("key").isin(*keys))
+    out = here.select("column", "key", "ptrs").join(probes.select("probe_id", "column", "key"), ["column", "key"])
+    out = out.select("probe_id", "column", "key", F.explode("ptrs").alias("seq")).distinct()
+    return out if version is None else out.where(F.col("seq") <= version)
+
+
 def nodes_accessed(index: Index, probes: DataFrame, rule: str = "frontier", blooms: DataFrame | None = None) -> DataFrame:
     """(probe_id, column, key, level, accessed): candidate (probe, node) pairs before the key test, by level.
 

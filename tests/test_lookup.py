@@ -238,3 +238,25 @@ def test_samples_and_theta_joins(spark):
     assert {r.name: r.n for r in met.groupBy("name").agg(F.count("*").alias("n")).collect()} == {"a": 100, "b": 3900}
     with pytest.raises(ValueError):
         theta_join(bounds, rows, F.col("id") > F.col("low"), most=100)
+
+
+def test_wide_probes_read_the_leaves_alone(spark):
+    """Probes of a large part of a column read one level, few are walked from the driver, the rest descend; all agree."""
+    from blocktrail.operators import lookup
+
+    table = events_table(spark, SMALL)
+    want = {(r.key, r.seq) for r in table.blocks.select(F.col("user_id").cast("string").alias("key"), F.col("_seq").alias("seq")).distinct().collect()}
+    got = {}
+    limits = lookup.PUSHED_KEYS, lookup.LEAF_SWITCH_AT
+    try:
+        for name, pushed, share in (("few", 1000, 0.1), ("leaves", 0, 0.1), ("frontier", 0, 10.0)):
+            lookup.PUSHED_KEYS, lookup.LEAF_SWITCH_AT = pushed, share
+            got[name] = lookup.blocks_of(table, table.blocks, "user_id", "user_id")
+            assert sorted((r.key, r.seq) for r in got[name].collect()) == sorted(want), name
+    finally:
+        lookup.PUSHED_KEYS, lookup.LEAF_SWITCH_AT = limits
+    assert plan_of(got["leaves"]).count("level#") < plan_of(got["frontier"]).count("level#")
+    nobody = table.blocks.where("user_id < 0")
+    assert lookup.blocks_of(table, nobody, "user_id", "user_id").count() == 0
+    one = table.blocks.where("user_id = 8")
+    assert {r.seq for r in lookup.blocks_of(table, one, "user_id", "user_id").collect()} == {s for k, s in want if k == "8"}
