@@ -14,6 +14,7 @@ from blocktrail.operators.scan import frontier_scan, nodes_accessed
 from blocktrail.plans.build import build_index, compact, grow_ladder, level_marks
 from blocktrail.plans.policy import SimilarityPolicy
 from blocktrail.plans.predicates import And, Eq, In, Or, Residual
+from blocktrail.scratch import materialise
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -136,7 +137,7 @@ SELECT n_name, count(DISTINCT o_orderkey) AS n_orders, round(sum(l_extendedprice
 FROM u JOIN customer ON c_custkey = user_id JOIN nation ON n_nationkey = c_nationkey JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1""")
 def impact_join_orders(spark, sf):
     """From the worst error hour to the orders and revenue behind the users it touched."""
-    users = _worst_hour(spark, sf).select("user_id").distinct()
+    users = materialise(_worst_hour(spark, sf).select("user_id").distinct(), "users")
     customers = T.read(spark, sf, "customer").join(users, F.col("c_custkey") == F.col("user_id"), "left_semi")
     orders = rows_of(T.orders_table(spark, sf), users, "user_id", "o_custkey")
     lines = T.read(spark, sf, "lineitem").select("l_orderkey", "l_extendedprice", "l_discount")
@@ -313,6 +314,46 @@ def level_marks_events(spark, sf):
     return level_marks(index, logged).select("level", "level_mark")
 
 
+def _digest_sql(own: str, under: str) -> str:
+    return _MD5.format(f"concat(CAST(bit_xor({own}) AS VARCHAR), ':', {under})")
+
+
+_LEAF_DIGESTS = f"""SELECT leaf AS node, {_digest_sql(_MD5.format("concat(key, '|', ptrs)"), "''")} AS digest
+FROM (SELECT leaf, key, string_agg(seq, ',' ORDER BY seq) AS ptrs FROM ({{0}}) GROUP BY 1, 2) GROUP BY 1"""
+_ENTRIES = "SELECT DISTINCT event_id // 400 AS leaf, CAST(user_id AS VARCHAR) AS key, event_id // 100 AS seq FROM events"
+
+
+def _parents_sql(entries: str, children: str, sealed: int) -> str:
+    keys = f"SELECT node // 4 AS node, bit_xor({_MD5.format('key')}) AS own FROM (SELECT DISTINCT node // 4 * 4 AS node, key FROM {entries}) GROUP BY 1"
+    under = f"SELECT node // 4 AS node, string_agg(digest, ',' ORDER BY node) AS under FROM {children} GROUP BY 1"
+    return f"SELECT node, {_MD5.format("concat(own, ':', under)")} AS digest FROM ({keys}) JOIN ({under}) USING (node), c WHERE node < sealed // {sealed}"
+
+
+@query(f"""WITH c AS (SELECT (max(event_id) // 100 + 1) // 4 AS sealed FROM events), d0 AS ({_LEAF_DIGESTS.format(_ENTRIES)}),
+e0 AS (SELECT DISTINCT event_id // 400 AS node, CAST({_MD5.format('user_id')} % 64 AS VARCHAR) AS key FROM events),
+d1 AS ({_parents_sql('e0', 'd0', 4)}),
+e1 AS (SELECT DISTINCT node // 4 AS node, CAST(CAST(key AS BIGINT) % 16 AS VARCHAR) AS key FROM e0),
+d2 AS ({_parents_sql('e1', 'd1', 16)})
+SELECT 0 AS level, node * 4 AS seq_lo, digest FROM d0 UNION ALL SELECT 1, node * 16, digest FROM d1 UNION ALL SELECT 2, node * 64, digest FROM d2""")
+def node_digests(spark, sf):
+    from blocktrail.plans import digest
+
+    return digest.node_digests(T.md5_events_index(spark, sf), "md5").select("level", "seq_lo", "digest")
+
+
+@query(f"""WITH a AS ({_LEAF_DIGESTS.format(_ENTRIES)}), b AS ({_LEAF_DIGESTS.format(_ENTRIES + " WHERE user_id <> 8")})
+SELECT node * 4 AS seq_lo FROM a LEFT JOIN b USING (node) WHERE b.digest IS DISTINCT FROM a.digest""")
+def replica_differences(spark, sf):
+    """The leaves that a copy of the forest which never saw user 8 has to fetch, found from the top by digests."""
+    from blocktrail.plans.digest import differing
+    from blocktrail.plans.digest import node_digests as digests
+
+    whole = T.md5_events_index(spark, sf)
+    kept = T.events(spark, sf).where("user_id <> 8")
+    part = T.once(spark, sf, "md5 events, part", lambda: build_index(kept, {"user_id": F.col("user_id").cast("string")}, whole.ladder, tag="md5-part"))
+    return differing(digests(part), digests(whole), whole.levels).select("seq_lo")
+
+
 @query(f"SELECT {_MD5.format('l_orderkey')} % 4 AS shard, count(*) AS entries, count(DISTINCT l_orderkey) AS keys FROM (SELECT DISTINCT l_orderkey, seq // 4 AS leaf FROM {_LINES}) GROUP BY 1")
 def shard_nodes(spark, sf):
     from blocktrail.functions.hashing import LevelHash

@@ -11,6 +11,7 @@ from blocktrail.operators.node import fuse, make_leaves, shard, stack
 from blocktrail.operators.scan import frontier_scan, nodes_accessed
 from blocktrail.plans.build import LadderSpec, build_index, check_marks, check_reachability, compact, compact_hash_ladder, consolidate, grow_ladder, level_marks
 from blocktrail.plans.dag import fuse_with_parents
+from blocktrail.plans.digest import differing, node_digests
 from blocktrail.plans.policy import FanPolicy, SimilarityPolicy, SizePolicy
 
 TINY = {1: "ab", 2: "ac", 3: "bd", 4: "ce", 5: "af", 6: "d", 7: "ag", 8: "fh"}
@@ -187,3 +188,16 @@ def test_hash_rules():
         LevelHash((8, 8))
     with pytest.raises(ValueError):
         LevelHash((8,), "sha")
+
+
+@pytest.mark.parametrize("mode", ["key", "set"])
+def test_digests_find_what_differs(spark, mode):
+    """Equal forests have equal digests; one changed block shows in its leaf and in the nodes above it, nowhere else."""
+    first, second = (node_digests(tiny(spark, mode)) for _ in range(2))
+    assert first.count() and differing(first, second, 2).count() == 0
+    changed = build_index(blocks(spark, of=TINY | {3: "bx"}), {"k": F.col("k")}, LadderSpec((), (FanPolicy(2), FanPolicy(2)), LevelHash(None), mode))
+    other = node_digests(changed)
+    assert {(r.level, r.seq_lo) for r in first.join(other, ["level", "seq_lo", "digest"], "left_anti").collect()} == {(0, 3), (1, 3), (2, 1)}
+    assert [r.seq_lo for r in differing(first, other, 2).collect()] == [3]
+    assert sorted(r.seq_lo for r in differing(first.where("seq_lo < 5"), first, 2).collect()) == [5, 6, 7]  # what a copy lacks
+    assert differing(first.limit(0), first.limit(0), 2).count() == 0
