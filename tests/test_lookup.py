@@ -134,6 +134,25 @@ def test_no_policy_sorts_a_column_in_one_window(spark):
     assert "stretch_" in text
 
 
+def test_running_sums_move_rows_once(spark):
+    """Against a plain loop, with nulls in groups, order and values; the join to the totals needs no exchange of the rows."""
+    rng = random.Random(3)
+    rows = [(rng.choice([None, 1, 2]), rng.choice([None, "a", "b"]), rng.choice([None, *range(300)]), i, rng.choice([None, *range(9)])) for i in range(1500)]
+    df = spark.createDataFrame(rows, "z int, c string, s bigint, i int, v bigint")
+    out = running(df, ["z", "c"], ["s", "i"], "s", {"total": ("sum", F.col("v")), "most": ("max", F.col("v"))}, stretch=16)
+    planned = out._jdf.queryExecution().executedPlan().toString()
+    assert planned.count("Exchange hashpartitioning") == 4  # rows, partial totals, totals by group, totals by stretch
+    got = {r.i: (r.total, r.most) for r in out.collect()}
+    assert len(got) == len(rows)
+    held = {}
+    for z, c, _, i, v in sorted(rows, key=lambda r: (r[2] is not None, r[2] or 0, r[3])):
+        total, most = held.get((z, c), (None, None))
+        if v is not None:
+            total, most = (total or 0) + v, max(v, -1 if most is None else most)
+        held[z, c] = total, most
+        assert got[i] == (total, most)
+
+
 def test_long_chains_of_similar_nodes(spark):
     """Neighbours alike, ends far apart: one group, however long the chain."""
     rows = spark.createDataFrame([(i, f"x{j}") for i in range(90) for j in range(i, i + 6)], "_seq bigint, k string")
