@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -13,6 +15,10 @@ from blocktrail.plans.access import BlockTable
 from blocktrail.plans.predicates import In
 
 
+#: Streams whose indexes are walked at the same time.
+AT_ONCE = 8
+
+
 @dataclass(frozen=True)
 class FeedColumn:
     """A stream, the column in it that holds the value looked for, its exact local block number, and the table whose index
@@ -57,20 +63,22 @@ def candidate_feeds(index: DataFrame, probes: DataFrame, modulus: int = 1 << 20,
 
 def feeds_containing(index: DataFrame, columns: list[FeedColumn], values: list) -> DataFrame:
     """(feed, n, blocks) of the named streams: exact counts, read only where the global index points, and there only the
-    blocks that the stream's own index names. columns is the caller's catalogue; what is taken to the driver of the
-    candidates is at most its names."""
+    blocks that the stream's own index names. Streams are searched AT_ONCE at a time. columns is the caller's catalogue;
+    what is taken to the driver of the candidates is at most its names."""
     spark = index.sparkSession
     probes = spark.createDataFrame([(str(v),) for v in values], "key string")
     catalogue = spark.createDataFrame([(c.feed,) for c in columns], "feed string").distinct()
     named = {r.feed for r in candidate_feeds(index, probes).select("feed").distinct().join(catalogue, "feed", "left_semi").toLocalIterator()}
-    out = None
-    for c in columns:
-        if c.feed in named:
-            wanted = In(c.column, tuple(values))
-            found = c.table.lookup(wanted, path="index") if c.table is not None and c.column in c.table.kinds else c.rows.where(wanted.column())
-            rows = found.agg(F.count("*").alias("n"), F.count_distinct(c.seq).alias("blocks")).where("n > 0").select(F.lit(c.feed).alias("feed"), "n", "blocks")
-            out = rows if out is None else out.unionByName(rows)
-    return out if out is not None else spark.createDataFrame([], "feed string, n bigint, blocks bigint")
+
+    def counted(c: FeedColumn) -> DataFrame:
+        wanted = In(c.column, tuple(values))
+        found = c.table.lookup(wanted, path="index") if c.table is not None and c.column in c.table.kinds else c.rows.where(wanted.column())
+        return found.agg(F.count("*").alias("n"), F.count_distinct(c.seq).alias("blocks")).where("n > 0").select(F.lit(c.feed).alias("feed"), "n", "blocks")
+
+    # a walk waits for one small job per level, so those of different streams run beside each other
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        parts = list(pool.map(counted, [c for c in columns if c.feed in named]))
+    return reduce(DataFrame.unionByName, parts) if parts else spark.createDataFrame([], "feed string, n bigint, blocks bigint")
 
 
 def provenance(specs: list) -> DataFrame:
