@@ -21,7 +21,7 @@ def crowd(spark, tmp_path_factory):
     return str(folder)
 
 
-@pytest.mark.parametrize(("name", "column"), [("sketch_distinct_users", "approx")])
+@pytest.mark.parametrize(("name", "column"), [("sketch_distinct_users", "approx"), ("sketch_merge_users", "users")])
 def test_many_users(spark, crowd, name, column):
     got = {r.event_type: r[column] for r in workloads.QUERIES[name](spark, crowd).collect()}
     assert got == {"click": USERS, "none": 0}
