@@ -180,7 +180,8 @@ def frontier_scan(index: Index, probes: DataFrame, version: int | None = None, s
 
     Levels run from the top down to 0: leaves can be orphans too, and ending above them would lose their blocks. A level
     is read once: its entries meet the probes by (column, hashed key), and stay where the node is an orphan or was hit
-    from above; hits carry their children along. With a version, nodes that begin after it are skipped and pointers past
+    from above; hits carry their children along. Above the leaves a walk is one per hashed key, as probes of one hashed key
+    walk alike: what a level hits is bounded by its pointers, however many probes there are. With a version, nodes that begin after it are skipped and pointers past
     it are cut: nodes that reach over the version still give what lies before it. stop_level ends the descent there:
     orphans at or above it go straight to their leaves, as do those that the cost rule refuses; one that sends every orphan
     there leaves the leaf level alone to read. from_level exists to show what a walk that leaves out lower orphans loses.
@@ -197,9 +198,10 @@ def frontier_scan(index: Index, probes: DataFrame, version: int | None = None, s
         free_ids = free_ids.where(F.col("zone").isin(*zones))
     if version is not None:
         free_ids = free_ids.where(F.col("seq_lo") <= version)
+    hashing = index.ladder.hashing
     hits = leaves = None
     for level in range(index.levels, -1, -1):
-        asked = probes.select("probe_id", "column", "key", index.ladder.hashing.key_at(F.col("key"), level).alias("lkey"))
+        asked = probes.select("probe_id", "column", "key", F.col("key").alias("lkey")) if level == 0 else probes.select("column", hashing.key_at(F.col("key"), level).alias("lkey")).distinct()
         here = index.at_level(level, columns, zones)
         if keys is not None:
             here = here.where(F.col("key").isin(*{_lkey(index, level, k) for k in keys}))
@@ -226,13 +228,13 @@ def frontier_scan(index: Index, probes: DataFrame, version: int | None = None, s
         if hits is None:
             met = met.where("free")
         else:
-            met = met.join(hits.withColumn("hit", F.lit(True)), ["node_id", "probe_id", "column", "key"], "left").where("free or hit")
+            met = met.withColumn("above", hashing.next_key(F.col("lkey"), level + 1)).join(hits.withColumn("hit", F.lit(True)), ["node_id", "column", "above"], "left").where("free or hit")
         if level == 0:
             out = met.select("probe_id", "column", "key", F.explode("ptrs").alias("seq")).distinct()
             return out if version is None else out.where(F.col("seq") <= version)
         if index.ladder.mode == "set":
             met = met.drop("children").join(index.node_rows.select("node_id", "children"), "node_id")
-        hits = met.select("probe_id", "column", "key", F.explode("children").alias("node_id")).distinct()
+        hits = met.select("column", F.col("lkey").alias("above"), F.explode("children").alias("node_id")).distinct()
     raise AssertionError("unreachable")
 
 
