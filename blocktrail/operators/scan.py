@@ -14,14 +14,17 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from blocktrail.functions.bloom import may_hold, positions_of
+from blocktrail.functions.bloom import HASHES, WORDS, positions, positions_of
 from blocktrail.functions.hashing import hash_text
+from blocktrail.operators.prefix import running
 from blocktrail.plans.build import Index
 
 #: Probe keys and block numbers up to which they go into a scan as literals.
 PUSHED_KEYS = 1000
 #: Entries of one level, and orphans of one column, that the driver takes for a walk of few probes.
 MOST_HITS, MOST_ORPHANS = 100_000, 200_000
+#: Nodes of a level up to which their Bloom bits (512 bytes each) are sent to every task.
+MOST_SENT = 1 << 16
 RULES = ("visit", "cost", "bloom")
 
 
@@ -249,43 +252,85 @@ def _leaf_hits(index: Index, probes: DataFrame, version: int | None, zones: list
 
 
 def nodes_accessed(index: Index, probes: DataFrame, rule: str = "frontier", blooms: DataFrame | None = None) -> DataFrame:
-    """(probe_id, column, key, level, accessed): candidate (probe, node) pairs before the key test, by level.
+    """(probe_id, column, key, level, accessed): candidate (probe, node) pairs before the key test, by level. They are counted
+    per column for orphans and per hashed key for what lies under them, not made: a node has one parent at most.
 
     rule "frontier" visits every orphan; "leaves" skips all internal nodes and reads every leaf; "bloom" leaves out nodes
     whose Bloom words exclude the key, with everything beneath them; "cost" visits an orphan above the leaves only if the
     expected work (its own read plus, on the chance of a hit, that of its children) is less than its leaves'.
     """
-    orphans = index.orphans()
-    hits, out = None, None
     hashing = index.ladder.hashing
+    asked = probes.select("probe_id", "column", "key").distinct()
+    rows = index.node_rows.select("column", "level", "node_id", "seq_lo", "n_keys", "children", "leaf_ids")
+    # (level, level of the hashed keys or None for all of a column, DataFrame of (column, at, n))
+    parts: list[tuple[int, int | None, DataFrame]] = []
     if rule == "leaves":
-        leaves = index.node_rows.where("level = 0")
-        return leaves.join(probes, "column").groupBy("probe_id", "column", "key").agg(F.count("*").alias("accessed")).select("probe_id", "column", "key", F.lit(0).alias("level"), "accessed")
-    skipped = None
-    for level in range(index.levels, -1, -1):
-        cand = orphans.where(F.col("level") == level).join(probes, "column").select("probe_id", "column", "key", "node_id", "n_keys", "children", "leaf_ids")
-        if hits is not None:
-            cand = cand.unionByName(hits.join(index.node_rows.select("node_id", "n_keys", "children", "leaf_ids"), "node_id").select(*cand.columns))
-        if level == 0 and skipped is not None:
-            cand = cand.unionByName(skipped.join(index.node_rows.where("level = 0").select("node_id", "n_keys", "children", "leaf_ids"), "node_id").select(*cand.columns))
-        cand = cand.dropDuplicates(["probe_id", "column", "key", "node_id"]).withColumn("lkey", hashing.key_at(F.col("key"), level))
-        if rule == "bloom":
-            tested = may_hold(cand.select("probe_id", "column", F.col("key").alias("raw"), "node_id", F.col("lkey").alias("key")), blooms, "key").select("probe_id", "column", F.col("raw").alias("key"), "node_id")
-            cand = cand.join(tested, ["probe_id", "column", "key", "node_id"], "left_semi")
-        if rule == "cost" and level > 0:
-            span = index.ladder.hashing.moduli[min(level, len(index.ladder.hashing.moduli)) - 1] if index.ladder.hashing.moduli else None
+        parts.append((0, None, rows.where("level = 0").groupBy("column").agg(F.count("*").alias("n"))))
+    hits = None
+    for level in range(index.levels, -1, -1) if rule != "leaves" else ():
+        here = rows.where(F.col("level") == level)
+        free = index.orphans().where(F.col("level") == level).select("column", "node_id", "n_keys", "children", "leaf_ids")
+        own = hits.join(here.drop("level", "seq_lo"), ["column", "node_id"]) if hits is not None else None
+        if rule == "cost" and level:
+            span = _span(index, level)
             chance = F.least(F.lit(1.0), F.col("n_keys") / F.lit(float(span))) if span else F.lit(0.5)
             visit = 1 + chance * F.size("children") < F.size("leaf_ids")
-            jumped = cand.where(~visit).select("probe_id", "column", "key", F.explode("leaf_ids").alias("node_id"))
-            skipped = jumped if skipped is None else skipped.unionByName(jumped)
-            cand = cand.where(visit)
-        counted = cand.groupBy("probe_id", "column", "key").agg(F.count("*").alias("accessed")).select("probe_id", "column", "key", F.lit(level).alias("level"), "accessed")
-        out = counted if out is None else out.unionByName(counted)
+            jumped = F.sum(F.size("leaf_ids")).alias("n")
+            parts.append((0, None, free.where(~visit).groupBy("column").agg(jumped)))
+            free = free.where(visit)
+            if own is not None:
+                parts.append((0, level + 1, own.where(~visit).groupBy("column", F.col("above").alias("at")).agg(jumped)))
+                own = own.where(visit)
+        if rule == "bloom":
+            parts.append((level, level, _bloom_counts(index, level, here, free, own, asked, blooms)))
+        else:
+            parts.append((level, None, free.groupBy("column").agg(F.count("*").alias("n"))))
+            if own is not None:
+                parts.append((level, level + 1, own.groupBy("column", F.col("above").alias("at")).agg(F.count("*").alias("n"))))
         if level:
-            here = index.entries.where(F.col("level") == level).select("column", "node_id", F.col("key").alias("lkey"), F.col("children").alias("own"))
-            met = cand.join(here, ["column", "node_id", "lkey"])
-            hits = met.select("probe_id", "column", "key", F.explode(F.col("own") if index.ladder.mode == "key" else F.col("children")).alias("node_id")).distinct()
-    return out
+            wanted = asked.select("column", hashing.key_at(F.col("key"), level).alias("lkey")).distinct()
+            held = index.entries.where(F.col("level") == level).select("column", "node_id", F.col("key").alias("lkey"), "children").join(wanted, ["column", "lkey"], "left_semi")
+            met = held.join(free.select("node_id"), "node_id", "left_semi")
+            if own is not None:
+                met = met.unionByName(held.withColumn("above", hashing.next_key(F.col("lkey"), level + 1)).join(own.select("column", "above", "node_id"), ["column", "above", "node_id"], "left_semi").drop("above"))
+            if index.ladder.mode == "set":
+                met = met.drop("children").join(here.select("node_id", "children"), "node_id")
+            hits = met.select("column", F.col("lkey").alias("above"), F.explode("children").alias("node_id")).distinct()
+    out = None
+    for level, of, counts in parts:
+        met = asked.join(counts, "column") if of is None else asked.withColumn("at", hashing.key_at(F.col("key"), of)).join(counts, ["column", "at"])
+        met = met.select("probe_id", "column", "key", F.lit(level).alias("level"), "n")
+        out = met if out is None else out.unionByName(met)
+    return out.groupBy("probe_id", "column", "key", "level").agg(F.sum("n").cast("bigint").alias("accessed"))
+
+
+def _bloom_counts(index: Index, level: int, nodes: DataFrame, free: DataFrame, own: DataFrame | None, asked: DataFrame, blooms: DataFrame) -> DataFrame:
+    """(column, at, n): how many of the nodes of a level that a hashed key comes to may hold it by their Bloom words.
+
+    Nodes are taken by 64: bit i of matrix[p] tells whether node i of the 64 has Bloom bit p, so one AND of a key's
+    positions with the nodes it comes to tests them all; pairs of key and node are never made.
+    """
+    hashing = index.ladder.hashing
+    ranked = running(nodes.select("column", "node_id", "seq_lo"), ["column"], ["seq_lo", "node_id"], "seq_lo", {"rank": ("sum", F.lit(1).cast("bigint"))})
+    slots = ranked.select("column", "node_id", F.expr("(rank - 1) div 64").alias("chunk"), F.expr("shiftleft(1L, cast((rank - 1) % 64 as int))").alias("slot"))
+    bit = F.explode(F.sequence(F.lit(0), F.lit(63))).alias("bit")
+    spread = blooms.join(slots, "node_id").repartition("column", "chunk").select("column", "chunk", "word", "bits", "slot", bit)
+    held = spread.where(F.expr("shiftright(bits, bit) & 1 = 1")).select("column", "chunk", F.expr("word * 64 + bit").alias("place"), "slot")
+    every = slots.select("column", "chunk", F.lit(0).cast("bigint").alias("slot")).distinct().repartition("column", "chunk").withColumn("place", F.explode(F.sequence(F.lit(0), F.lit(WORDS * 64 - 1))))
+    places = held.unionByName(every).groupBy("column", "chunk", "place").agg(F.bit_or("slot").alias("bits"))
+    matrix = places.groupBy("column", "chunk").agg(F.array_sort(F.collect_list(F.struct("place", "bits"))).alias("m")).select("column", "chunk", F.col("m.bits").alias("matrix"))
+    if nodes.count() <= MOST_SENT:
+        matrix = F.broadcast(matrix)
+    keys = asked.where("key is not null").select("column", hashing.key_at(F.col("key"), level).alias("at"), hashing.key_at(F.col("key"), level + 1).alias("above")).distinct()
+    keys = keys.select("*", *[positions(F.col("at"))[i].alias(f"p{i}") for i in range(HASHES)])
+    names = ["column", "at", "chunk", "come", *[f"p{i}" for i in range(HASHES)]]
+    # every key comes to the free nodes: no equality to deal by, or all would go to one task a column
+    at_all = free.join(slots, ["column", "node_id"]).groupBy(F.col("column").alias("of"), "chunk").agg(F.bit_or("slot").alias("come"))
+    come = keys.join(at_all, (F.col("of") <= F.col("column")) & (F.col("of") >= F.col("column"))).select(*names)
+    if own is not None:
+        come = come.unionByName(own.join(slots, ["column", "node_id"]).groupBy("column", "above", "chunk").agg(F.bit_or("slot").alias("come")).join(keys, ["column", "above"]).select(*names))
+    tested = reduce(Column.bitwiseAND, [F.col("matrix")[F.col(f"p{i}").cast("int")] for i in range(HASHES)], F.col("come"))
+    return come.join(matrix, ["column", "chunk"]).select("column", "at", F.bit_count(tested).alias("n")).where("n > 0").groupBy("column", "at").agg(F.sum("n").alias("n"))
 
 
 def _runs(seqs: list[int], most: int = 64) -> list[tuple[int, int]]:
