@@ -77,3 +77,28 @@ def test_texts_beside_one_another():
     text = "\n\n".join(wrapped(full[n]) for n in ("MIT", "BSD-3-Clause", "ISC"))
     assert names(text) == ["MIT", "BSD-3-Clause", "ISC"]
     assert names(wrapped(full["BSD-2-Clause"])) == ["BSD-2-Clause"]
+
+
+def test_compression_picks_what_is_aligned(monkeypatch):
+    aligned = []
+    real = licenses.SequenceMatcher
+    monkeypatch.setattr(licenses, "SequenceMatcher", lambda *a, **k: aligned.append(a) or real(*a, **k))
+    r = random.Random(2)
+    scattered = " ".join(f"{prose(2, r)} {w}" for w in "gnu licensed general 3 public".split())
+    assert names(f"{scattered} {prose(30, r)}") == [] and not aligned
+    assert names(f"{prose(9, r)} This work is licensed under the GNU General Public License, version 3. {prose(9, r)}") == ["GPL-3.0"] and aligned
+
+
+def test_compression_loses_no_range(monkeypatch):
+    r = random.Random(8)
+    texts = []
+    for _, notice, _ in licenses.NOTICES:
+        for _ in range(4):
+            words = notice.split()
+            for _ in range(len(words) // 10):  # a tenth of the words go or are new
+                at = r.randrange(len(words))
+                words.insert(at, prose(1, r)) if r.random() < 0.5 else words.pop(at)
+            texts.append(f"{prose(r.randint(1, 60), r)} {r.choice(licenses.NOTICES)[1]} {' '.join(words)} {r.choice(licenses.NOTICES)[1]} {prose(30, r)}")
+    got = [names(t) for t in texts]
+    monkeypatch.setattr(licenses, "LEAST_TOLD", -9)
+    assert got == [names(t) for t in texts]
